@@ -42,7 +42,8 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, every: int = EVERY, lea
     Other columns are ignored; an empty table gives an empty result.
     """
     work = Workspace(spark, "linededup")
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    # A cast for its own sake would make the two reads of the texts differ.
+    rows = docs.select("doc_id" if docs.schema["doc_id"].dataType.typeName() == "long" else F.col("doc_id").cast("long").alias("doc_id"), "text")
     split = rows.select("doc_id", F.split("text", "\n", -1).alias("lines"))
     ended = split.where("doc_id is not null and lines is not null").select("doc_id", "lines", line_hashes(F.col("lines")).alias("hashes"))
     ended = ended.select("doc_id", "lines", chunk_ends(F.col("hashes"), every).alias("ends"))
@@ -63,14 +64,17 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, every: int = EVERY, lea
     again = chunks.join(first, "key").where((F.col("doc_id") != F.col("first.doc_id")) | (F.col("start") != F.col("first.start"))).select("doc_id", "start", "end", "key")
     again = work.keep(again)
 
-    # The first chunks' bytes go to where the others stand, and are compared there.
+    # The first chunks' bytes go to where the others stand, and are compared there.  Both joins with the
+    # texts deal them out by doc_id and are merged, so that one shuffle of the texts serves both.
+    named = rows.where("doc_id is not null")
     owners = first.select(F.col("first.doc_id").alias("doc_id"), F.col("first.start").alias("start"), F.col("first.end").alias("end"), "key")
     owners = owners.groupBy("doc_id").agg(F.collect_list(F.struct("key", "start", "end")).alias("own"))
-    texts = rows.join(owners, "doc_id").select(F.split("text", "\n", -1).alias("lines"), F.explode("own").alias("o"))
-    texts = work.keep(texts.select(F.col("o.key").alias("key"), body(F.col("lines"), F.col("o")).alias("bytes")).dropDuplicates(["key"]))
+    texts = named.join(owners.hint("merge"), "doc_id").select(F.split("text", "\n", -1).alias("lines"), F.explode("own").alias("o"))
+    texts = texts.select(F.col("o.key").alias("key"), body(F.col("lines"), F.col("o")).alias("bytes"))
     doubtful = again.join(texts, "key").groupBy("doc_id").agg(F.collect_set(F.struct("start", "end", "bytes")).alias("doubtful"))
 
-    met = rows.join(doubtful, "doc_id", "left").select("doc_id", "text", F.split("text", "\n", -1).alias("lines"), "doubtful")
+    met = named.join(doubtful.hint("merge"), "doc_id", "left")
+    met = met.unionByName(rows.where("doc_id is null"), allowMissingColumns=True).select("doc_id", "text", F.split("text", "\n", -1).alias("lines"), "doubtful")
     sure = F.filter("doubtful", lambda s: F.array_join(F.slice(F.col("lines"), s["start"] + 1, s["end"] - s["start"]), "\n") == s["bytes"])
     met = met.select("doc_id", "text", "lines", F.when(F.col("doubtful").isNotNull(), F.transform(sure, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end")))).alias("gone"))
     left = F.filter("lines", lambda x, i: ~F.exists("gone", lambda s: (i >= s["start"]) & (i < s["end"])))
