@@ -125,9 +125,8 @@ class HighDimCube:
             out = own.agg(F.sum(F.col("n").cast("long")).alias("n")).where("n > 0")
         else:
             out = self.answer_batch({0: query}, explore)
-            out = self.decoded(out, query.explore).drop("qid")
-            if not query.explore:
-                out = out.drop("mask")
+            names = [m.alias for m in wanted]
+            out = self.decoded(out, query.explore).select(*(["mask"] if query.explore else []), *query.explore, *names)
         if emit_zero and query.kind == "point":
             out = self.spark.range(1).select(F.lit(0).alias("_z")).join(out, how="left").select(F.coalesce("n", F.lit(0)).alias("n"))
         return out

@@ -33,7 +33,11 @@ class Measure:
 
     @property
     def alias(self) -> str:
-        return self.name or "_".join(str(p) for p in (self.kind, self.of, self.by) if p is not None and (self.kind != "count" or p != self.of)).replace("count", "n" if self.kind == "count" else "count")
+        if self.name:
+            return self.name
+        if self.kind == "count":
+            return "n"
+        return "_".join(str(p).replace(".", "_") for p in (self.kind, self.of, self.by) if p is not None)
 
     def column(self) -> Column:
         """Over rows of tuples."""
