@@ -137,6 +137,11 @@ def _joined(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", F.element_at(names, s["kind"] + 1), s["start"], s["end"])), ",")
 
 
+def _count(order: int) -> Column:
+    # A default argument would be taken for the element's index.
+    return F.size(F.filter("spans", lambda s: s["kind"] == order))
+
+
 def find_personal_data(docs: DataFrame) -> DataFrame:
     """doc_id, counts of the base kinds, base_sha256 and spans (kind:start:end, joined by commas) per row of docs.
 
@@ -145,7 +150,7 @@ def find_personal_data(docs: DataFrame) -> DataFrame:
     """
     found = find_spans(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), ["doc_id"])
     base = [n for n, k in enumerate(KINDS) if k.base]
-    counts = [F.size(F.filter("spans", lambda s, n=n: s["kind"] == n)).cast("long").alias(f"n_{KINDS[n].name}") for n in base]
+    counts = [_count(n).cast("long").alias(f"n_{KINDS[n].name}") for n in base]
     kept = F.filter("spans", lambda s: s["kind"].isin(base))
     return found.select("doc_id", *counts, F.sha2(_joined(kept).cast("binary"), 256).alias("base_sha256"), _joined(F.col("spans")).alias("spans"))
 
