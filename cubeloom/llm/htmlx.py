@@ -25,6 +25,8 @@ SHARED = 0.5
 #: Pages from which on a slot whose text never changes is part of the template.
 CONSTANT_FROM = 3
 _MASK = (1 << 62) - 1
+#: The path of what stands in no element.
+ROOT = "#"
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*+)>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)([^>]*)>|<[/a-zA-Z][^>]*\Z", re.S)
 _ATTR = re.compile(r"(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
@@ -86,13 +88,13 @@ def main_root(path: str) -> str:
 
 def parse(page: str) -> tuple[Counter, list[tuple[str, str, bool]]]:
     """Counts of the tag tokens, and blocks: (path of the block, its text, whether all of it is links)."""
-    counts: Counter = Counter()
+    counts: Counter = Counter({ROOT: 1})
     blocks: list[tuple[str, str, bool]] = []
     stack: list[tuple[str, str]] = []  # name, path
     words: list[str] = []
     plain = False
     at, n = 0, len(page)
-    where = ""
+    where = ROOT
 
     def flush():
         nonlocal plain
@@ -109,7 +111,7 @@ def parse(page: str) -> tuple[Counter, list[tuple[str, str, bool]]]:
             return
         if "&" in piece:
             piece = htmllib.unescape(piece)
-        block = next((p for name, p in reversed(stack) if name not in _INLINE), "")
+        block = next((p for name, p in reversed(stack) if name not in _INLINE), ROOT)
         if words and block != where:
             flush()
         where = block
@@ -158,7 +160,7 @@ def parse(page: str) -> tuple[Counter, list[tuple[str, str, bool]]]:
                 if stack[k][0] in _SCOPE:
                     break
         label = _label(name, m[3] or m[6] or "")
-        path = f"{stack[-1][1]}>{label}" if stack else label
+        path = f"{stack[-1][1] if stack else ROOT}>{label}"
         counts[path] += 1
         if name == "br":
             add(" ")
@@ -173,7 +175,7 @@ def parse(page: str) -> tuple[Counter, list[tuple[str, str, bool]]]:
             while stack and stack[-1][0] == name:
                 stack.pop()
         if len(stack) < 200:
-            stack.append((name, path if name not in _INLINE else (stack[-1][1] if stack else label)))
+            stack.append((name, path if name not in _INLINE else stack[-1][1] if stack else ROOT))
     flush()
     return counts, blocks
 
