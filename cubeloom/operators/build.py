@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.lists import BITMAP_BYTES, BLOCK, block_of, offset_of, pack, unpack
+from ..functions.lists import BITMAP_BYTES, BLOCK, DENSE, block_of, offset_of, pack, unpack
 from ..plans.fragments import FragmentPlan
 
 CELLS = "frag int, mask int, key long, codes array<int>, block long, n int, form tinyint, payload binary"
@@ -70,21 +70,15 @@ def _by_block(coded: DataFrame, layout: Layout, frags: list[int], mode: str) ->
         off = table.column("off").to_numpy()
         codes = np.asarray(table.column("codes").combine_chunks().flatten()).reshape(len(off), -1)
         order = np.argsort(off, kind="stable")
-        off, codes = off[order], codes[order]
-        block = table.column("block")[0].as_py()
-        rows = block_cells(off, codes, layout, frags, mode)
-        n = len(rows)
-        cols = list(zip(*rows, strict=True)) or [()] * 7
-        types = [pa.int32(), pa.int32(), pa.int64(), pa.list_(pa.int32()), pa.int32(), pa.int8(), pa.binary()]
-        arrays = [pa.array(c, t) for c, t in zip(cols, types, strict=True)]
-        arrays.insert(4, pa.array([block] * n, pa.int64()))
-        return pa.Table.from_arrays(arrays, [c.split()[0] for c in CELLS.split(", ")])
+        return pa.concat_tables(block_cells(table.column("block")[0].as_py(), off[order], codes[order], layout, frags, mode))
 
     return with_block(coded).groupBy("block").applyInArrow(cells, CELLS)
 
 
-def block_cells(off: np.ndarray, codes: np.ndarray, layout: Layout, frags, mode: str) -> list[tuple]:
+def block_cells(block: int, off: np.ndarray, codes: np.ndarray, layout: Layout, frags, mode: str) -> list[pa.Table]:
+    """A table per cuboid; sparse cells share one buffer of offsets."""
     out = []
+    names = [c.split()[0] for c in CELLS.split(", ")]
     for f in frags:
         group = layout.plan.groups[f]
         at = [layout.dims.index(d) for d in group]
@@ -96,10 +90,20 @@ def block_cells(off: np.ndarray, codes: np.ndarray, layout: Layout, frags, mode:
             order = np.argsort(key, kind="stable")
             sorted_key = key[order]
             starts = np.flatnonzero(np.r_[True, sorted_key[1:] != sorted_key[:-1]])
-            ends = np.r_[starts[1:], len(off)]
-            for s, e in zip(starts.tolist(), ends.tolist(), strict=True):
-                form, payload = pack(off[order[s:e]], mode)
-                out.append((f, mask, int(sorted_key[s]), codes[order[s], use].tolist(), e - s, form, payload))
+            n = np.diff(np.r_[starts, len(off)])
+            forms = np.zeros(len(n), np.int8)
+            if mode == "array" or mode == "auto" and n.max(initial=0) <= DENSE:
+                ends = np.r_[starts, len(off)].astype(np.int32) * 2
+                lists = pa.Array.from_buffers(pa.binary(), len(n), [None, pa.py_buffer(ends.tobytes()), pa.py_buffer(off[order].astype("<u2").tobytes())])
+            else:
+                packed = [pack(off[order[s : s + k]], mode) for s, k in zip(starts.tolist(), n.tolist(), strict=True)]
+                forms = np.array([p[0] for p in packed], np.int8)
+                lists = pa.array([p[1] for p in packed], pa.binary())
+            flat = pa.array(np.ascontiguousarray(codes[order[starts]][:, use], dtype=np.int32).ravel())
+            cell_codes = pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1, dtype=np.int32) * len(use)), flat)
+            same = lambda v, t: pa.array(np.full(len(n), v), t)  # noqa: B023, E731
+            columns = [same(f, pa.int32()), same(mask, pa.int32()), pa.array(sorted_key[starts]), cell_codes, same(block, pa.int64()), pa.array(n, pa.int32()), pa.array(forms), lists]
+            out.append(pa.Table.from_arrays(columns, names))
     return out
 
 

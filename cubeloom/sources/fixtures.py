@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from functools import cache
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -217,20 +219,23 @@ def _coefficients(j: int) -> tuple[int, int, int]:
     return (48271 * (j + 1) * (j + 7) + 12345) % P, (69621 * (j + 3) + 777) % P, (16807 * (j + 5) * (j + 2) + 91) % P
 
 
-def synth_code(t, j: int, cardinality: int, skew: float):
-    a, b, c = _coefficients(j)
-    x = (t * a + b) % P
-    h = ((x * x + c) % P * x) % P
-    if not skew:
-        scaled = h * cardinality
-        return ((scaled - scaled % P) / P).cast("int")
-    marks = F.array(*[F.lit(m) for m in thresholds(cardinality, skew)])
-    return F.size(F.filter(marks, lambda m: m <= h))
-
-
 def synth(rows: DataFrame, t, dims: int, cardinality: int, skew: float) -> DataFrame:
-    """tid, codes (value + 1) over rows (tid)."""
-    return rows.select("tid", F.array(*[(synth_code(t, j, cardinality, skew) + 1).cast("int") for j in range(dims)]).alias("codes"))
+    """tid, codes (value + 1) over rows (tid); whole columns at a time, as every code is integer arithmetic on t."""
+
+    def run(batches):
+        marks = np.array(thresholds(cardinality, skew), dtype=np.int64)
+        for batch in batches:
+            x0 = batch.column(1).to_numpy()
+            out = np.empty((len(x0), dims), dtype=np.int32)
+            for j in range(dims):
+                a, b, c = _coefficients(j)
+                x = (x0 * a + b) % P
+                h = (x * x + c) % P * x % P
+                out[:, j] = (np.searchsorted(marks, h, side="right") if skew else h * cardinality // P) + 1
+            ends = pa.array(np.arange(len(x0) + 1, dtype=np.int32) * dims)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(ends, pa.array(out.ravel()))], ["tid", "codes"])
+
+    return rows.select("tid", t.alias("t")).mapInArrow(run, "tid long, codes array<int>")
 
 
 def synth_orders(spark: SparkSession, sf: str, dims: int, cardinality: int, skew: float) -> DataFrame:
