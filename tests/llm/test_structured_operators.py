@@ -130,7 +130,11 @@ def plain_components(texts):
     return [(len(sets[i]), find(i)) for i in range(len(texts))]
 
 
-def test_near_duplicates_against_plain(spark):
+@pytest.mark.parametrize("blocks", [False, True])
+def test_near_duplicates_against_plain(spark, monkeypatch, blocks):
+    if blocks:  # all that the hubs leave open goes through blocks, and those are small
+        monkeypatch.setattr(neardup, "SMALL_BUCKET", 1)
+        monkeypatch.setattr(neardup, "BLOCK_ROWS", 8)
     draw = random.Random(4)
     vocabulary = [f"w{i}" for i in range(500)]
     texts = [None, "", "  \t", "one", "ONE", "one two", "one two three four five", "One two  three four FIVE", "a b", "É é", "é é"]
