@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 import random
+import re
 import time
 
 from pyspark.sql import DataFrame
@@ -116,3 +117,18 @@ def measure_queries(cube: HighDimCube, queries: dict[int, CubeQuery]) -> float:
     start = time.perf_counter()
     cube.answer_batch(queries).write.format("noop").mode("overwrite").save()
     return (time.perf_counter() - start) / len(queries)
+
+
+def plan_facts(df: DataFrame) -> dict[str, int]:
+    """What a physical plan holds before it runs: exchanges, broadcasts, joins, Python nodes, Cartesian products, scans that prune partitions."""
+    text = df._jdf.queryExecution().sparkPlan().toString()
+    full = df._jdf.queryExecution().executedPlan().toString()
+    count = lambda what, where=full: len(re.findall(what, where))
+    return {
+        "exchanges": count(r"(?<!Broadcast)(?<!Reused)Exchange (?:hash|range|Single|RoundRobin)"),
+        "broadcasts": count(r"BroadcastExchange"),
+        "sort_merge_joins": count(r"SortMergeJoin"),
+        "python_nodes": count(r"(?:MapInArrow|FlatMapGroupsInArrow|MapInPandas|FlatMapGroupsInPandas|ArrowEvalPython)", text),
+        "cartesian_products": count(r"CartesianProduct|BroadcastNestedLoopJoin"),
+        "pruned_scans": count(r"PartitionFilters: \[[^\]]"),
+    }

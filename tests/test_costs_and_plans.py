@@ -124,3 +124,14 @@ def test_pages_fall_with_width(spark, sf):
     qs = wl.synth_queries("synth10", 0, 20)
     pages = [costs.io_batch(wl.synth_cube(spark, "/root/testdata/sf0.01", 10, 10, 0, w), qs).agg(F.sum("pages")).first()[0] for w in (1, 2, 4)]
     assert pages[0] > pages[1] > pages[2]
+
+
+def test_plan_shapes(spark, sf, tmp_path):
+    cube = wl.orders_cube(spark, sf)
+    cube.save(str(tmp_path / "s"))
+    stored = HighDimCube.load(spark, str(tmp_path / "s"))
+    facts = costs.plan_facts(stored.answer(wl.ORDERS_QUERIES["subcube_orders_q2"]))
+    # By block for the kernel, by combination, and by group-by.
+    assert facts["exchanges"] == 3 and facts["python_nodes"] == 1 and facts["cartesian_products"] == 0 and facts["pruned_scans"] == 1
+    facts = costs.plan_facts(stored.answer(wl.ORDERS_QUERIES["point_single_fragment"]))
+    assert facts["python_nodes"] == 0 and facts["exchanges"] == 1
