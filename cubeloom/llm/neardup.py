@@ -4,10 +4,11 @@
    signature of 128 one-byte minima and 32 band keys of four minima.
 2. Texts with equal sets form a class; its smallest id stands for all.
 3. Representatives that share a band key are candidates.  In every bucket each
-   is first paired with one hub (another in each bucket), then, where what is
-   linked so far leaves a bucket in several components, with every member of
-   the others.  So a large group of copies needs a few pairs a member, and no
-   link between different components goes untested.
+   is first paired with one hub (another in each bucket).  Where what is linked
+   so far leaves a bucket in several components, all pairs across them are
+   tested, too: small buckets emit them, large ones are dealt out in blocks and
+   compared where a block pair's sets lie, so that only links come out.  No
+   candidate pair between different components goes untested.
 4. A pair's signatures are compared batch by batch.  It is dropped once the
    posterior probability that its similarity reaches the threshold is below
    MISS; the others are verified on their full sets.
@@ -34,6 +35,8 @@ PERCENT = 75
 BANDS, ROWS = 32, 4
 BATCH = 16
 MISS = 1e-7
+#: Larger buckets that stay in several components are compared by blocks of about BLOCK_ROWS documents.
+SMALL_BUCKET, BLOCK_ROWS = 32, 256
 #: Words whose hashes a worker remembers.
 MEMO_WORDS = 300_000
 
@@ -139,18 +142,41 @@ def fingerprints(docs: DataFrame, words: int = WORDS) -> DataFrame:
 
 
 def shingle_sets(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """id, n, sig, shingles (sorted, 8 bytes each) per row of docs (id, sig, text)."""
+    """id, n, sig, bands, shingles (sorted, 8 bytes each) per row of docs (id, sig, bands, text)."""
 
     def run(batches):
         shingle = Shingler(words)
         for batch in batches:
-            sets = [shingle(t) for t in batch.column(2).to_pylist()]
+            sets = [shingle(t) for t in batch.column(3).to_pylist()]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array([len(s) for s in sets], pa.int64()), batch.column(1), pa.array([s.tobytes() for s in sets], pa.binary())],
-                ["id", "n", "sig", "shingles"],
+                [batch.column(0), pa.array([len(s) for s in sets], pa.int64()), batch.column(1), batch.column(2), pa.array([s.tobytes() for s in sets], pa.binary())],
+                ["id", "n", "sig", "bands", "shingles"],
             )
 
-    return docs.select("id", "sig", "text").mapInArrow(run, "id long, n long, sig binary, shingles binary")
+    return docs.select("id", "sig", "bands", "text").mapInArrow(run, "id long, n long, sig binary, bands array<long>, shingles binary")
+
+
+def matches(a: np.ndarray, b: np.ndarray, least: list[int]) -> tuple[np.ndarray, np.ndarray]:
+    """Rows of two signature tables that no batch rules out, and all rows' matches as far as counted."""
+    alive = np.arange(len(a))
+    m = np.zeros(len(a), dtype=np.int64)
+    for k, need in enumerate(least):
+        part = slice(k * BATCH, (k + 1) * BATCH)
+        m[alive] += (a[alive, part] == b[alive, part]).sum(axis=1)
+        alive = alive[m[alive] >= need]
+        if not len(alive):
+            break
+    return alive, m
+
+
+def alike(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
+    """Whether two sorted sets reach the similarity."""
+    if len(a) > len(b):
+        a, b = b, a
+    if not len(a) or 100 * len(a) < percent * len(b):
+        return False
+    both = int((b[np.minimum(np.searchsorted(b, a), len(b) - 1)] == a).sum())
+    return 100 * both >= percent * (len(a) + len(b) - both)
 
 
 def prune(pairs: DataFrame, percent: int = PERCENT, miss: float = MISS) -> DataFrame:
@@ -164,14 +190,7 @@ def prune(pairs: DataFrame, percent: int = PERCENT, miss: float = MISS) -> DataF
             width = BANDS * ROWS
             a = np.frombuffer(b"".join(batch.column(2).to_pylist()), np.uint8).reshape(-1, width)
             b = np.frombuffer(b"".join(batch.column(3).to_pylist()), np.uint8).reshape(-1, width)
-            alive = np.arange(len(a))
-            m = np.zeros(len(a), dtype=np.int64)
-            for k, need in enumerate(least):
-                part = slice(k * BATCH, (k + 1) * BATCH)
-                m[alive] += (a[alive, part] == b[alive, part]).sum(axis=1)
-                alive = alive[m[alive] >= need]
-                if not len(alive):
-                    break
+            alive, m = matches(a, b, least)
             take = pa.array(alive)
             yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take), pa.array(m[alive])], ["a", "b", "m"])
 
@@ -185,19 +204,46 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFra
 
     def run(batches):
         for batch in batches:
-            keep = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                a, b = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-                if len(a) > len(b):
-                    a, b = b, a
-                at = np.minimum(np.searchsorted(b, a), max(len(b) - 1, 0))
-                both = int((b[at] == a).sum()) if len(b) else 0
-                keep.append(100 * both >= percent * (len(a) + len(b) - both))
+            sets_of = lambda k: (np.frombuffer(x.as_buffer(), np.uint64) for x in batch.column(k))  # noqa: B023, E731
+            keep = [alike(x, y, percent) for x, y in zip(sets_of(2), sets_of(3), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     return pairs.select("a", "b").join(left, "a").join(right, "b").select("a", "b", "set_a", "set_b").mapInArrow(run, "a long, b long")
 
 
+def links_in_blocks(members: DataFrame, percent: int = PERCENT, miss: float = MISS) -> DataFrame:
+    """Links a, b across labels among members (family, parts, id, label, sig, bands, shingles) of a family that share a band.
+
+    A family's members are dealt by hash to `parts` blocks, and every pair of
+    blocks is a group: about 2 * BLOCK_ROWS documents, whatever the family's size.
+    """
+    least = least_matches(percent, miss)
+    own = F.pmod(F.xxhash64("id"), F.col("parts"))
+    dealt = members.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    dealt = dealt.withColumns({"low": F.least("own", "other"), "high": F.greatest("own", "other")})
+
+    def links(table: pa.Table) -> pa.Table:
+        ids, label, block = (table.column(c).to_numpy() for c in ("id", "label", "own"))
+        low, high = table.column("low")[0].as_py(), table.column("high")[0].as_py()
+        sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), np.uint8).reshape(len(ids), -1)
+        bands = np.asarray(table.column("bands").combine_chunks().flatten()).reshape(len(ids), -1)
+        sets = [np.frombuffer(x, np.uint64) for x in table.column("shingles").to_pylist()]
+        left, right = np.flatnonzero(block == low), np.flatnonzero(block == high)
+        out: list[tuple[int, int]] = []
+        for i in left.tolist():
+            js = right[right > i] if low == high else right
+            js = js[label[js] != label[i]]
+            js = js[(bands[js] == bands[i]).any(axis=1)]
+            if len(js):
+                alive, _ = matches(np.broadcast_to(sig[i], (len(js), sig.shape[1])), sig[js], least)
+                out += [(int(ids[i]), int(ids[j])) for j in js[alive].tolist() if alike(sets[i], sets[j], percent)]
+        cols = list(zip(*out, strict=True)) or [(), ()]
+        return pa.table([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64())], ["a", "b"])
+
+    keep = dealt.select("family", "low", "high", "own", "id", "label", "sig", "bands", "shingles")
+    return keep.groupBy("family", "low", "high").applyInArrow(links, "a long, b long")
+
+
 def components(work: Workspace, links: DataFrame) -> DataFrame:
     """id, label (the smallest id reachable) of every id in links (a, b), by alternating star contractions."""
 
@@ -252,7 +298,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = WORDS, pe
     members = work.keep(placed.join(hubs, "key").select("key", "id", "hub"))
 
     wanted = members.select("id").distinct()
-    near = rows.select(F.col("doc_id").alias("id"), "text").join(heads.select("id", "sig").join(wanted, "id", "left_semi"), "id")
+    near = rows.select(F.col("doc_id").alias("id"), "text").join(heads.join(wanted, "id", "left_semi"), "id")
     sets = work.keep(shingle_sets(near, words).dropDuplicates(["id"]))
     work.drop(heads)
 
@@ -276,14 +322,22 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = WORDS, pe
 
     # Buckets that still hold several components: every pair across them that their sizes allow.
     tagged = members.join(labels, "id", "left").join(sets.select("id", "n"), "id").select("key", "id", "n", F.coalesce("label", "id").alias("label"))
-    mixed = tagged.groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x != y").select("key")
-    open_ = work.keep(tagged.join(mixed, "key", "left_semi"))
-    one = open_.select("key", F.col("id").alias("a"), F.col("n").alias("n_a"), F.col("label").alias("label_a"))
-    two = open_.select("key", F.col("id").alias("b"), F.col("n").alias("n_b"), F.col("label").alias("label_b"))
+    mixed = tagged.groupBy("key").agg(F.count("*").alias("rows"), F.min("label").alias("x"), F.max("label").alias("y"), F.min("id").alias("head")).where("x != y")
+    mixed = work.keep(mixed.select("key", "rows", "head"))
+    open_ = work.keep(tagged.join(mixed, "key"))
+    small = open_.where(F.col("rows") <= SMALL_BUCKET)
+    one = small.select("key", F.col("id").alias("a"), F.col("n").alias("n_a"), F.col("label").alias("label_a"))
+    two = small.select("key", F.col("id").alias("b"), F.col("n").alias("n_b"), F.col("label").alias("label_b"))
     fits = (F.col("n_a") * 100 >= F.col("n_b") * percent) & (F.col("n_b") * 100 >= F.col("n_a") * percent)
     across = one.join(two, "key").where((F.col("label_a") < F.col("label_b")) & fits).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     across = across.join(spokes.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
-    found = work.keep(verify(prune(with_sigs(across), percent), sets, percent))
+    found = verify(prune(with_sigs(across), percent), sets, percent)
+    # Large buckets that overlap make a family, so that its members travel once for all of them.
+    large = work.keep(open_.where(F.col("rows") > SMALL_BUCKET).select("id", "label", "head").distinct())
+    family = work.keep(components(work, large.select(F.col("id").alias("a"), F.col("head").alias("b"))))
+    kin = work.keep(large.select("id", "label").distinct().join(family.select("id", F.col("label").alias("family")), "id", "left").select("id", "label", F.coalesce("family", "id").alias("family")))
+    parts = work.keep(kin.groupBy("family").agg(F.ceil(F.count("*") / BLOCK_ROWS).cast("int").alias("parts")))
+    found = work.keep(found.union(links_in_blocks(kin.join(parts, "family").join(sets, "id"), percent)))
     if not found.isEmpty():
         labels = components(work, labels.select(F.col("id").alias("a"), F.col("label").alias("b")).union(found))
 
@@ -291,3 +345,22 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = WORDS, pe
     out = prints.select("doc_id", "n_shingles", "set_key").join(moved, "set_key", "left")
     component = F.coalesce("component", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+
+
+#: Every pair of texts that share a shingle, by its sets' sizes; then what is reachable.
+ORACLE = """
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents
+), s AS (
+  SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
+    ELSE list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i : i + 4], ' ')) END) AS s FROM w
+), n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+links AS (
+  SELECT p.a, p.b FROM (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS shared FROM s x JOIN s y ON x.s = y.s AND x.doc_id <> y.doc_id GROUP BY 1, 2) p
+  JOIN n u ON u.doc_id = p.a JOIN n v ON v.doc_id = p.b WHERE 100 * shared >= 75 * (u.n + v.n - shared)
+), reach AS (
+  SELECT doc_id AS a, doc_id AS b FROM documents UNION SELECT r.a, l.b FROM reach r JOIN links l ON l.a = r.b
+)
+SELECT a AS doc_id, CAST(coalesce(any_value(n.n), 0) AS BIGINT) AS n_shingles, min(b) AS component_id, a = min(b) AS kept
+FROM reach LEFT JOIN n ON n.doc_id = reach.a GROUP BY a
+"""

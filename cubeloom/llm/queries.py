@@ -63,6 +63,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 ORACLES = {
     "op2_line_dedup": linededup.ORACLE,
+    "op6_minhash_near_dedup": neardup.ORACLE,
     "op9_exact_top_k": """
         WITH v AS (
           SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS v FROM embeddings
