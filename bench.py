@@ -49,6 +49,8 @@ def main() -> None:
     for config, (dims, skew, pins) in wl.SYNTH.items():
         coded = fx.synth_orders(spark, SF, dims, 10, skew).persist()
         tuples = coded.count()
+        warm = HighDimCube.from_codes(coded, fx.synth_dims(dims), [10] * dims, width=1)
+        sink(warm.answer_batch(costs.random_queries(20, fx.synth_dims(dims), 10, pins, 2)))  # starts workers and compiles code
         for width in (1, 2, 3, 4):
             cube = HighDimCube.from_codes(coded, fx.synth_dims(dims), [10] * dims, width=width)
             cube.cells.persist()
