@@ -30,12 +30,12 @@ class Workspace:
     def __init__(self, spark: SparkSession, label: str):
         self.spark = spark
         self.root = f"{shared_dir(spark).rstrip('/')}/{label}-{uuid.uuid4().hex}"
-        self._n = 0
+        self._paths: list[str] = []
 
     def keep(self, df: DataFrame) -> DataFrame:
         """Write df, return it as read back; its path is df.cubeloom_path for drop()."""
-        self._n += 1
-        path = f"{self.root}/t{self._n}"
+        path = f"{self.root}/t{len(self._paths) + 1}"
+        self._paths.append(path)
         schema = df.schema
         df.write.parquet(path)
         out = self.spark.read.schema(schema).parquet(path)
@@ -44,11 +44,17 @@ class Workspace:
 
     def drop(self, *frames: DataFrame) -> None:
         """Delete tables that no later result reads."""
+        self._delete([df.cubeloom_path for df in frames])
+
+    def only(self, *frames: DataFrame) -> None:
+        """Delete all tables but these."""
+        self._delete(sorted(set(self._paths) - {df.cubeloom_path for df in frames}))
+
+    def _delete(self, paths: list[str]) -> None:
         jvm = self.spark.sparkContext._jvm
-        for df in frames:
-            path = jvm.org.apache.hadoop.fs.Path(df.cubeloom_path)
-            fs = path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
-            fs.delete(path, True)
+        for name in paths:
+            path = jvm.org.apache.hadoop.fs.Path(name)
+            path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def text_or_empty(name: str = "text"):

@@ -148,7 +148,7 @@ def predict_language(docs: DataFrame, prototypes: dict[str, np.ndarray], schema:
     names = list(prototypes)
     weights = np.stack([unit(prototypes[k]) for k in names]).astype(np.float32) if names else None
     dimensions = weights.shape[1] if names else DIMENSIONS
-    passed = [c for c in docs.columns if c != "text"]
+    passed = [c.split()[0] for c in schema.split(", ")]
     text_at = docs.columns.index("text")
 
     def run(batches):

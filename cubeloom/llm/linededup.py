@@ -33,8 +33,8 @@ def chunk_ends(h, every: int = EVERY):
     return F.filter(F.sequence(F.lit(1), F.size(h)), ends)
 
 
-def remove_repeats(spark: SparkSession, docs: DataFrame, every: int = EVERY, least_lines: int = LEAST_LINES) -> DataFrame:
-    """doc_id, text (without repeats), n_lines, n_removed per row of docs (doc_id, text).
+def remove_repeats(spark: SparkSession, docs: DataFrame, every: int = EVERY, least_lines: int = LEAST_LINES, passed: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, text (without repeats), n_lines, n_removed and the passed columns per row of docs (doc_id, text).
 
     Null texts stay null with no line; a chunk that repeats within a document is
     a repeat, too.  Rows that repeat a doc_id count as one document; rows
@@ -43,7 +43,7 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, every: int = EVERY, lea
     """
     work = Workspace(spark, "linededup")
     # A cast for its own sake would make the two reads of the texts differ.
-    rows = docs.select("doc_id" if docs.schema["doc_id"].dataType.typeName() == "long" else F.col("doc_id").cast("long").alias("doc_id"), "text")
+    rows = docs.select("doc_id" if docs.schema["doc_id"].dataType.typeName() == "long" else F.col("doc_id").cast("long").alias("doc_id"), "text", *passed)
     split = rows.select("doc_id", F.split("text", "\n", -1).alias("lines"))
     ended = split.where("doc_id is not null and lines is not null").select("doc_id", "lines", line_hashes(F.col("lines")).alias("hashes"))
     ended = ended.select("doc_id", "lines", chunk_ends(F.col("hashes"), every).alias("ends"))
@@ -74,17 +74,18 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, every: int = EVERY, lea
     doubtful = again.join(texts, "key").groupBy("doc_id").agg(F.collect_set(F.struct("start", "end", "bytes")).alias("doubtful"))
 
     met = named.join(doubtful.hint("merge"), "doc_id", "left")
-    met = met.unionByName(rows.where("doc_id is null"), allowMissingColumns=True).select("doc_id", "text", F.split("text", "\n", -1).alias("lines"), "doubtful")
+    met = met.unionByName(rows.where("doc_id is null"), allowMissingColumns=True).select("doc_id", "text", *passed, F.split("text", "\n", -1).alias("lines"), "doubtful")
     sure = F.filter("doubtful", lambda s: F.array_join(F.slice(F.col("lines"), s["start"] + 1, s["end"] - s["start"]), "\n") == s["bytes"])
-    met = met.select("doc_id", "text", "lines", F.when(F.col("doubtful").isNotNull(), F.transform(sure, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end")))).alias("gone"))
+    met = met.select("doc_id", "text", *passed, "lines", F.when(F.col("doubtful").isNotNull(), F.transform(sure, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end")))).alias("gone"))
     left = F.filter("lines", lambda x, i: ~F.exists("gone", lambda s: (i >= s["start"]) & (i < s["end"])))
-    met = met.select("doc_id", "text", F.coalesce(F.size("lines"), F.lit(0)).alias("lines"), F.when(F.size("gone") > 0, left).alias("left"))
+    met = met.select("doc_id", "text", *passed, F.coalesce(F.size("lines"), F.lit(0)).alias("lines"), F.when(F.size("gone") > 0, left).alias("left"))
     n_lines = F.when(F.col("lines") < 0, 0).otherwise(F.col("lines")).cast("long")
     return met.select(
         "doc_id",
         F.when(F.col("left").isNotNull(), F.array_join("left", "\n")).otherwise(F.col("text")).alias("text"),
         n_lines.alias("n_lines"),
         F.when(F.col("left").isNotNull(), n_lines - F.size("left")).otherwise(F.lit(0)).cast("long").alias("n_removed"),
+        *passed,
     )
 
 

@@ -271,7 +271,9 @@ def components(work: Workspace, links: DataFrame) -> DataFrame:
         if now == seen:
             break
         seen = now
-    return edges.select(F.col("a").alias("id"), F.col("b").alias("label"))
+    out = edges.select(F.col("a").alias("id"), F.col("b").alias("label"))
+    out.cubeloom_path = edges.cubeloom_path
+    return out
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = WORDS, percent: int = PERCENT, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -341,6 +343,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = WORDS, pe
     if not found.isEmpty():
         labels = components(work, labels.select(F.col("id").alias("a"), F.col("label").alias("b")).union(found))
 
+    work.only(prints, labels)
     moved = classes.join(labels.select(F.col("id").alias("rep"), "label"), "rep", "left").select("set_key", F.coalesce("label", "rep").alias("component"))
     out = prints.select("doc_id", "n_shingles", "set_key").join(moved, "set_key", "left")
     component = F.coalesce("component", "doc_id")
