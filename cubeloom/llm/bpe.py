@@ -25,14 +25,17 @@ from pyspark import SparkFiles
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import Workspace
+
 # Fixed value: how byte-level BPE splits text before merging.
 SPLIT_PATTERN = (
     r"'s|'t|'re|'ve|'m|'ll|'d"
     r"| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+"
     r"|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+"
 )
-#: Words kept by a worker between documents, before it starts anew.
-MEMO_WORDS = 250_000
+#: Words that a worker remembers: up to so many, and as many that went before.
+MEMO_WORDS = 200_000
+_NEVER, _ID = 1 << 62, (1 << 32) - 1
 #: Words of the lexicon at most; more or fewer change the speed, never the ids.
 LEXICON_WORDS = 60_000
 
@@ -59,33 +62,35 @@ class MergeTable:
         self.first = [0] * 256
         for char, byte in alphabet.items():
             self.first[byte] = vocab[char]
-        self.pairs: dict[tuple[int, int], tuple[int, int]] = {}
+        #: left << 32 | right -> rank << 32 | merged id
+        self.pairs: dict[int, int] = {}
         for rank, merge in enumerate(spec["model"]["merges"]):
             left, right = merge if isinstance(merge, list) else merge.split(" ")
-            self.pairs[vocab[left], vocab[right]] = (rank, vocab[left + right])
+            self.pairs[vocab[left] << 32 | vocab[right]] = rank << 32 | vocab[left + right]
         self.split = regex.compile(SPLIT_PATTERN).findall
         self.cut = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
 
     def merge(self, word: bytes) -> list[int]:
         """The ids of one word; in O(n log n), so words of any length are safe."""
-        ids = [self.first[b] for b in word]
+        first = self.first
+        ids = [first[b] for b in word]
         n = len(ids)
-        pairs = self.pairs
-        if n < 24:
-            while len(ids) > 1:
-                best, at = None, -1
-                for i in range(len(ids) - 1):
-                    found = pairs.get((ids[i], ids[i + 1]))
-                    if found is not None and (best is None or found[0] < best[0]):
-                        best, at = found, i
-                if best is None:
-                    break
-                ids[at : at + 2] = [best[1]]
+        get = self.pairs.get
+        if n < 64:
+            # What each neighbouring pair would become; only those beside a merge change.
+            can = [get(a << 32 | b, _NEVER) for a, b in zip(ids, ids[1:], strict=False)]
+            while can and (best := min(can)) != _NEVER:
+                i = can.index(best)
+                new = ids[i] = best & _ID
+                del ids[i + 1], can[i]
+                if i:
+                    can[i - 1] = get(ids[i - 1] << 32 | new, _NEVER)
+                if i < len(can):
+                    can[i] = get(new << 32 | ids[i + 1], _NEVER)
             return ids
         after = list(range(1, n + 1))
         before = list(range(-1, n - 1))
-        heap = [(*found, i, ids[i], ids[i + 1]) for i in range(n - 1) if (found := pairs.get((ids[i], ids[i + 1]))) is not None]
-        heap = [(rank, i, new, a, b) for rank, new, i, a, b in heap]
+        heap = [(found >> 32, i, found & _ID, ids[i], ids[i + 1]) for i in range(n - 1) if (found := get(ids[i] << 32 | ids[i + 1])) is not None]
         heapq.heapify(heap)
         while heap:
             _, i, new, a, b = heapq.heappop(heap)
@@ -96,11 +101,11 @@ class MergeTable:
             k = after[i] = after[j]
             if k < n:
                 before[k] = i
-                if (found := pairs.get((new, ids[k]))) is not None:
-                    heapq.heappush(heap, (found[0], i, found[1], new, ids[k]))
+                if (found := get(new << 32 | ids[k])) is not None:
+                    heapq.heappush(heap, (found >> 32, i, found & _ID, new, ids[k]))
             h = before[i]
-            if h >= 0 and (found := pairs.get((ids[h], new))) is not None:
-                heapq.heappush(heap, (found[0], h, found[1], ids[h], new))
+            if h >= 0 and (found := get(ids[h] << 32 | new)) is not None:
+                heapq.heappush(heap, (found >> 32, h, found & _ID, ids[h], new))
         return [x for x in ids if x >= 0]
 
     def pieces(self, text: str) -> list[tuple[str, bool]]:
@@ -218,6 +223,7 @@ class Encoder:
     def __init__(self, merges: MergeTable, lexicon: Lexicon | None = None):
         self.merges, self.lexicon = merges, lexicon
         self.memo: dict[str, tuple[list[int], str]] = {}
+        self.older: dict[str, tuple[list[int], str]] = {}
 
     def word(self, word: str) -> list[int]:
         raw = word.encode()
@@ -225,12 +231,15 @@ class Encoder:
         return self.merges.merge(raw) if found is None else found
 
     def learn(self, words: list[str]) -> None:
-        memo = self.memo
-        if len(memo) > MEMO_WORDS:
-            memo.clear()
+        if len(self.memo) > MEMO_WORDS:
+            self.memo, self.older = {}, self.memo
+        memo, older = self.memo, self.older
         for w in set(words).difference(memo):
-            ids = self.word(w)
-            memo[w] = (ids, ",".join(map(str, ids)))
+            known = older.get(w)
+            if known is None:
+                ids = self.word(w)
+                known = (ids, ",".join(map(str, ids)))
+            memo[w] = known
 
     def encode(self, text: str) -> tuple[list[int], str]:
         """The ids, and the same joined by commas."""
@@ -282,9 +291,9 @@ def word_counts(docs: DataFrame, vocab_path: str, text: str = "text") -> DataFra
 
 
 def frequent_words(counts: DataFrame, most: int = LEXICON_WORDS) -> list[str]:
-    """Words above the smallest count that at most `most` words reach."""
+    """Words of counts above the smallest count that at most `most` words reach."""
     level = F.floor(F.log2("n") * 8)
-    levels = counts.where(F.col("n") > 1).groupBy(level.alias("level")).agg(F.count("*").alias("words")).orderBy(F.desc("level")).collect()
+    levels = counts.groupBy(level.alias("level")).agg(F.count("*").alias("words")).orderBy(F.desc("level")).collect()
     total, least = 0, None
     for row in levels:
         total += row["words"]
@@ -293,7 +302,7 @@ def frequent_words(counts: DataFrame, most: int = LEXICON_WORDS) -> list[str]:
         least = row["level"]
     if least is None:
         return []
-    return [r["word"] for r in counts.where((F.col("n") > 1) & (level >= least)).select("word").collect()]
+    return [r["word"] for r in counts.where(level >= least).select("word").collect()]
 
 
 def ship_lexicon(spark: SparkSession, words: list[str], vocab_path: str) -> str:
@@ -342,6 +351,7 @@ def encode_documents(docs: DataFrame, vocab_path: str, lexicon: str | None, keep
 
 def encode_corpus(spark: SparkSession, docs: DataFrame, vocab_path: str, lexicon_words: int = LEXICON_WORDS, **more) -> DataFrame:
     """Count the words of all texts, compile the frequent ones, encode and decode every text."""
-    words = frequent_words(word_counts(docs, vocab_path, more.get("text", "text")), lexicon_words)
+    counts = Workspace(spark, "bpe").keep(word_counts(docs, vocab_path, more.get("text", "text")).where("n > 1"))
+    words = frequent_words(counts, lexicon_words)
     name = ship_lexicon(spark, words, vocab_path) if words else None
     return encode_documents(docs, vocab_path, name, **more)

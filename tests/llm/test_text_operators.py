@@ -71,15 +71,15 @@ def test_lexicon_changes_nothing_and_is_minimal(tmp_path):
 def test_long_words_merge_alike():
     merges = bpe.MergeTable(VOCAB)
     draw = random.Random(3)
-    for n in (23, 24, 60, 200):
+    for n in (23, 63, 64, 200):
         word = "".join(draw.choice("theringonand") for _ in range(n)).encode()
         short = [merges.first[b] for b in word]
         while len(short) > 1:  # the plain rule: the best pair of all, leftmost first
-            ranked = [(merges.pairs[p][0], i) for i in range(len(short) - 1) if (p := (short[i], short[i + 1])) in merges.pairs]
+            ranked = [(merges.pairs[p], i) for i in range(len(short) - 1) if (p := short[i] << 32 | short[i + 1]) in merges.pairs]
             if not ranked:
                 break
-            _, i = min(ranked)
-            short[i : i + 2] = [merges.pairs[short[i], short[i + 1]][1]]
+            packed, i = min(ranked)
+            short[i : i + 2] = [packed & 0xFFFFFFFF]
         assert merges.merge(word) == short
 
 
