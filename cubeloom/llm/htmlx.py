@@ -4,9 +4,11 @@ A page is a sequence of tokens; a tag's token is its place in the page's tree
 (names and classes from the root down).  Over the pages of a host every token
 has an occurrence vector: how often it stands in each page.  Tokens of the same
 vector form an equivalence class; classes that enough pages share are valid
-where their tokens nest, and nested they are the host's template.  What stands
-in the template's slots is data.  Vectors are compared by sums of hashes, so
-that no host's pages ever meet in one task.
+where their tokens nest, and nested they are the host's template.  A slot whose
+text never changes is the template's own and goes, whatever it is called; what
+varies is data.  Names of elements and classes only tell varying slots from one
+another, and judge hosts of too few pages.  Vectors are compared by sums of
+hashes, so that no host's pages ever meet in one task.
 """
 
 from __future__ import annotations
@@ -22,8 +24,10 @@ from pyspark.sql import functions as F
 
 #: Share of a host's pages that hold a token of its template.
 SHARED = 0.5
-#: Pages from which on a slot whose text never changes is part of the template.
+#: Pages from which on a slot whose text never changes is part of the template; hosts of fewer have no template.
 CONSTANT_FROM = 3
+#: Tokens that a valid class has at least.
+LEAST_TOKENS = 2
 _MASK = (1 << 62) - 1
 #: The path of what stands in no element.
 ROOT = "#"
@@ -183,43 +187,66 @@ def parse(page: str) -> tuple[Counter, list[tuple[str, str, bool]]]:
 # ----------------------------------------------------------- the host's template
 
 
+def valid_classes(shared: list[tuple]) -> list[list[str]]:
+    """Classes of tokens (path, support, vector, singles, ...) that have equal vectors and nest, each from its first token on.
+
+    Tokens that stand once in their pages nest as they are.  Of those that
+    recur, only such make a class as stand in or beside its first one: others
+    recur as often by chance.
+    """
+    groups: dict[tuple, list] = defaultdict(list)
+    for path, support, vector, singles, *_ in shared:
+        groups[support, vector, singles == support].append(path)
+    valid = []
+    for (_, _, once), members in groups.items():
+        members.sort(key=lambda p: (p.count(">"), p))
+        parts: dict[str, list] = {}
+        for p in members:
+            head = "" if once else next((h for h in parts if p.startswith(h + ">") or p.rpartition(">")[0] == h.rpartition(">")[0]), p)
+            parts.setdefault(head, []).append(p)
+        valid += [m for m in parts.values() if len(m) >= LEAST_TOKENS]
+    return valid
+
+
 def deduce(pages: int, tokens: list[tuple]) -> dict:
     """Template of a host from rows (path, support, signature, singles, chars, links, constant).
 
-    Returns its classes (lists of nested tokens), the slots that hold the
-    article, and those whose text is the template's own.
+    Returns its classes (the class around each, and its tokens), the slots that
+    hold the article, and the paths in them whose text isn't the article's.
     """
     shared = [t for t in tokens if t[1] >= SHARED * pages]
-    classes: dict[tuple, list] = defaultdict(list)
-    for path, support, vector, *_ in shared:
-        classes[support, vector].append(path)
-    valid = []
-    for members in classes.values():
-        members.sort(key=lambda p: (p.count(">"), p))
-        valid.append(members)
-    # A class nests in the slot of the deepest class that has an ancestor of its first token.
+    valid = valid_classes(shared) if pages >= CONSTANT_FROM else []
     known = {p: k for k, members in enumerate(valid) for p in members}
-    nested = []
-    for k, members in enumerate(valid):
-        parent = members[0]
-        while parent and known.get(parent, k) == k:
-            parent = parent.rpartition(">")[0]
-        nested.append((known.get(parent, -1), members))
-    slots = [t for t in shared if t[4] > 0 and not outside(t[0])]
-    roots: Counter = Counter()
-    for path, support, _, _, chars, links, _ in slots:
-        if root := main_root(path):
-            roots[root] += chars
-    constant = {t[0] for t in slots if t[6] and pages >= CONSTANT_FROM and not main_root(t[0])}
+
+    def around(path, but=-1):
+        """The nearest token above path that is in a valid class, other than one."""
+        while path := path.rpartition(">")[0]:
+            if known.get(path, but) != but:
+                return path
+        return ""
+
+    nested = [(known.get(around(members[0], k), -1), members) for k, members in enumerate(valid)]
+    filled = [t for t in shared if t[4] > 0]
+    # The template's own text: it never changes where its element, or that around it, is in a class.
+    constant = {t[0] for t in filled if t[6] and t[1] >= CONSTANT_FROM and (t[0] in known or around(t[0]))}
+    varying = [t for t in filled if t[0] not in constant]
+    # Names tell varying slots from one another; if they let none pass and name no other, they mislead.
+    named_in = [t for t in varying if not outside(t[0])]
+    if valid and not named_in and not any(main_root(p) for p in constant):
+        named_in = [t for t in varying if not any(x.partition(".")[0] in _OUT_TAGS for x in t[0].split(">"))]
+    roots = {r for t in named_in if (r := main_root(t[0])) and not outside(r)}
     if roots:
-        content = [r for r in roots if not any(r != s and r.startswith(s + ">") for s in roots)]
+        content = {r for r in roots if not any(r != s and r.startswith(s + ">") for s in roots)}
+    elif valid:
+        # Nothing names the article: all slots that vary and aren't lists of links.
+        content = {slot if (slot := around(t[0])) and outside(slot) == outside(t[0]) else t[0] for t in named_in if t[4] > 2 * t[5]}
+        constant |= {t[0] for t in named_in if t[4] <= 2 * t[5]}
     else:
-        # Nothing names the article: the parent slot with most text that isn't links.
+        # No template and no name: the parent with most text that isn't links.
         by_parent: Counter = Counter()
-        for path, _, _, _, chars, links, _ in slots:
-            if path not in constant:
-                by_parent[path.rpartition(">")[0] or path] += max(0, chars - 2 * links)
-        content = [max(sorted(by_parent), key=by_parent.get)] if by_parent else []
+        for path, _, _, _, chars, links, _ in named_in:
+            by_parent[path.rpartition(">")[0] or path] += max(0, chars - 2 * links)
+        content = {max(sorted(by_parent), key=by_parent.get)} if by_parent else set()
     return {"classes": nested, "content": sorted(content), "constant": sorted(constant)}
 
 
@@ -237,8 +264,12 @@ def page_tokens(counts: Counter, blocks: list[tuple[str, str, bool]]) -> list[tu
 
 def article(blocks: list[tuple[str, str, bool]], content: list[str], constant: set[str]) -> str:
     """Blocks of the content slots, in page order."""
-    kept = [text for path, text, _ in blocks if path not in constant and any(path == r or path.startswith(r + ">") for r in content) and not outside(path)]
-    return "\n\n".join(kept)
+
+    def kept(path, root):
+        # What is around a slot was judged with the slot.
+        return (path == root or path.startswith(root + ">")) and not outside(path[len(root) + 1 :] if outside(root) else path)
+
+    return "\n\n".join(text for path, text, _ in blocks if path not in constant and any(kept(path, r) for r in content))
 
 
 def host_of(url):

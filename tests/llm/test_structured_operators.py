@@ -105,6 +105,27 @@ def test_classes_nest():
     assert max(sizes.values()) > 5 and all(parent != k for k, (parent, _) in enumerate(made["classes"]))
 
 
+def test_classes_decide(spark):
+    """What never changes is the template's, also where its name says article; what varies stays, also without a name."""
+    own = "<p>Own words {n} of this page.</p>" + "<p>Some more {n}.</p>"
+    bodies = {
+        "blurb.example": '<div class="content">The same long words about us on every single page of ours</div><div class="x7">' + own + '<div class="z">Subscribe now</div></div><div class="x8"><p>Another part {n}</p></div><div class="x9"><a href="/">Link {n} to another</a></div>',
+        "teaser.example": '<article><h1>Title {n}</h1>' + own + '<div class="z">Read our other pieces</div></article>',
+        "misled.example": '<div class="related">' + own + '</div><footer>Foot {n}</footer>',
+    }
+    rows = [(10 * k + n, f"http://{h}/{n}", f"<html><body>{b.format(n=n)}</body></html>") for k, (h, b) in enumerate(bodies.items()) for n in range(4)]
+    got = {r["page_id"]: r["text"] for r in htmlx.extract_pages(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    for n in range(4):
+        words = f"Own words {n} of this page.\n\nSome more {n}."
+        assert [got[n], got[10 + n], got[20 + n]] == [f"{words}\n\nAnother part {n}", f"Title {n}\n\n{words}", words]
+
+
+def test_classes_are_tested():
+    token = lambda path, vector, once: (path, 4, vector, 4 * once, 9, 0, False)
+    rows = [token("#", 1, True), token("#>a", 1, True), token("#>a>p", 2, False), token("#>b>p", 2, False), token("#>c", 3, False), token("#>c>d", 3, False), token("#>e", 4, True)]
+    assert sorted(htmlx.valid_classes(rows)) == [["#", "#>a"], ["#>c", "#>c>d"]]
+
+
 # -------------------------------------------------------------- near-duplicates
 
 
