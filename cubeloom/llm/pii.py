@@ -39,10 +39,24 @@ KINDS = (
     Kind("ip", r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++", ".", True, 0.7, r"(?i)\b(ip|host|server|address|login)\b"),
     Kind("card", r"[0-9]++(?:[ -][0-9]++)*+", "", True, 0.8, r"(?i)\b(card|visa|pay|credit|account)\b"),
     Kind("phone", r"\+[0-9][ ().0-9-]+[0-9]", "+", True, 0.7, r"(?i)\b(phone|call|tel|mobile|fax)\b"),
-    Kind("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]){11,30}+(?![A-Za-z0-9])", "", False, 0.7, r"(?i)\b(iban|bank|account|transfer)\b"),
+    # Where one may begin; iban_in() says where it ends.
+    Kind("iban", r"(?<![A-Za-z0-9])[A-Z](?=[A-Z][0-9]{2}(?: ?[A-Z0-9]){11})", "", False, 0.7, r"(?i)\b(iban|bank|account|transfer)\b"),
     Kind("national", r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", "-", False, 0.4, r"(?i)\b(ssn|social|security|national|identity|id)\b"),
 )
 
+# Characters of an IBAN by country, without spaces.
+IBAN_LENGTHS = {
+    country: n
+    for n, countries in {
+        15: "NO", 16: "BE", 18: "DK FI FK FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH HR LI LV", 22: "BG BH CR DE GB GE IE ME RS VA", 23: "AE GI IL IQ OM SO TL",
+        24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST", 26: "IS TR", 27: "BI DJ FR GR IT MC MR SM", 28: "AL AZ BY CY DO GT HN HU LB NI PL SV", 29: "BR EG PS QA UA", 30: "JO KW MU YE", 31: "MT SC", 32: "LC", 33: "RU",
+    }.items()
+    for country in countries.split()
+}
+_IBAN = r"^[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]){11,30}(?![A-Za-z0-9])"
+#: Code points that the pattern above can see: 34 characters, a space before each of the last 30, and what follows.
+_IBAN_SEES = 65
+
 
 def _digits(match: Column) -> Column:
     return F.regexp_replace(match, "[^0-9]", "")
@@ -72,6 +86,24 @@ def mod97(match: Column) -> Column:
     return F.aggregate(F.split(turned, ""), F.lit(0), step) == 1
 
 
+def iban_in(rest: Column) -> Column:
+    """The IBAN that rest begins with, or an empty string.
+
+    What follows may look like one more group, so that every end of a group is
+    tried, the last first: the country's length and mod-97 must agree.  Countries
+    without a known length have mod-97 alone.
+    """
+    groups = F.split(F.regexp_extract(rest, _IBAN, 0), " ")
+    known = F.element_at(F.create_map(*[F.lit(x) for pair in IBAN_LENGTHS.items() for x in pair]), F.substring(rest, 1, 2))
+
+    def holds(match):
+        n = F.length(F.regexp_replace(match, " ", ""))
+        return F.when(n == F.coalesce(known, n), (n >= 15) & mod97(match)).otherwise(F.lit(False))
+
+    cut = F.transform(F.sequence(F.size(groups), F.lit(1), F.lit(-1)), lambda k: F.array_join(F.slice(groups, 1, k), " "))
+    return F.coalesce(F.get(F.filter(cut, holds), F.lit(0)), F.lit(""))
+
+
 def confirmed(kind: str, match: Column) -> Column:
     if kind == "ip":
         # Leading zeros aside, a part has at most three digits, so that it can be read as a number.
@@ -83,7 +115,7 @@ def confirmed(kind: str, match: Column) -> Column:
     if kind == "phone":
         return F.length(_digits(match)).between(10, 15)
     if kind == "iban":
-        return mod97(match)
+        return match != ""
     return F.lit(True)
 
 
@@ -94,16 +126,14 @@ def spans_of(kind: Kind, order: int, text: Column) -> Column:
     # Pieces and matches alternate, beginning with a piece.
     pairs = F.transform(found, lambda m, i: F.struct(F.element_at(between, i + 1).alias("gap"), m.alias("match"), F.length(m).alias("n")))
     start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,match:string>>").alias("spans"))
-    walked = F.aggregate(
-        pairs,
-        start,
-        lambda a, p: F.struct(
-            (a["at"] + p["gap"] + p["n"]).alias("at"),
-            F.when(confirmed(kind.name, p["match"]), F.concat(a["spans"], F.array(F.struct((a["at"] + p["gap"]).alias("start"), (a["at"] + p["gap"] + p["n"]).alias("end"), p["match"].alias("match")))))
-            .otherwise(a["spans"])
-            .alias("spans"),
-        ),
-    )["spans"]
+
+    def add(a, p):
+        at = a["at"] + p["gap"]
+        match = iban_in(F.substring(text, at + 1, F.lit(_IBAN_SEES))) if kind.name == "iban" else p["match"]
+        span = F.struct(at.alias("start"), (at + F.length(match)).alias("end"), match.alias("match"))
+        return F.struct((at + p["n"]).alias("at"), F.when(confirmed(kind.name, match), F.concat(a["spans"], F.array(span))).otherwise(a["spans"]).alias("spans"))
+
+    walked = F.aggregate(pairs, start, add)["spans"]
 
     def scored(s):
         before = F.substring(text, F.greatest(s["start"] - NEAR + 1, F.lit(1)), F.least(F.lit(NEAR), s["start"]))

@@ -225,6 +225,21 @@ def test_checksums_and_context_add_spans(spark):
     assert pii.find_personal_data(documents(spark, [])).collect() == []
 
 
+def test_iban_ends_where_its_country_says(spark):
+    de, gb, unlisted = "DE89 3704 0044 0532 0130 00", "GB82WEST12345698765432", "ZZ33 1234 5678 9012 345"
+    # Each after the IBAN: a capitalised word, a BIC, a word of capitals, a date, one more IBAN, much more than 34 characters.
+    texts = [f"{i}{t}" for i in (de, gb) for t in ("", " Bitte heute", " BIC COBADEFF", " I will", " 2024-01-01", f" {gb}", " ABCDEFGHIJKLMNOP QRSTU 1234567890")]
+    texts += [f"GB12 {de} Bitte", f"{unlisted} Danke", "é🙂 " + de + " X", de.replace("00", "01"), de + "1", "x" + de, "DE89 3704 0044 0532", "AA11 " * 500]
+    got = [r["spans"] for r in pii.find_personal_data(documents(spark, texts)).orderBy("doc_id").collect()]
+    ibans = [[tuple(map(int, s.split(":")[1:])) for s in g.split(",") if s.startswith("iban")] for g in got]
+    for text, spans in zip(texts, ibans, strict=True):
+        want = [m.span() for i in (de, gb, unlisted) for m in re.finditer(rf"(?<![A-Za-z0-9]){i}(?![A-Za-z0-9])", text)]
+        assert spans == sorted(want), text
+    assert sum(map(len, ibans)) == 19
+    docs = spark.createDataFrame([(0, f"to {de} Bitte heute", "de", "s", 3)], DOCS)
+    assert pii.redact(docs).first()["text"] == "to [iban] Bitte heute"
+
+
 def test_redaction(spark):
     docs = spark.createDataFrame([(0, "mail a@b.cc or +49 30 1234567, ok", "en", "s", 3), (1, None, None, None, None), (2, "clean", "en", None, 5)], DOCS)
     got = {r["doc_id"]: r["text"] for r in pii.redact(docs).collect()}
