@@ -320,6 +320,24 @@ def test_pipeline_stage_by_stage(spark):
         docs = out
 
 
+POLISH = "nie jest się na to że do co jak ale mnie tak mam czy tylko może kiedy jeszcze wszystko dobrze przez który był jego dla przed nasz życie człowiek dzień świat miasto szkoła książka drzewo woda chleb dziecko kobieta zawsze nigdy bardzo trochę między wczoraj jutro dzisiaj"
+FINNISH = "on ja ei se että en hän mutta mitä niin kun minä ole kuin sinä tämä kaikki hyvä ihminen päivä kaupunki koulu kirja puu vesi leipä lapsi nainen mies ystävä aina koskaan hyvin vähän välillä eilen huomenna tänään maailma elämä työ kieli talo tie aika vuosi paljon suuri"
+
+
+def test_pipeline_rejects_languages_not_learnt(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang", "source", "n_chars")
+    draw = random.Random(8)
+    made = lambda letters: " ".join("".join(draw.choice(letters) for _ in range(draw.randrange(2, 9))) for _ in range(90))
+    words = lambda known: " ".join(draw.choice(known.split()) for _ in range(draw.randrange(80, 101)))
+    foreign = [f() for f in (lambda: words(POLISH), lambda: words(FINNISH), lambda: made("abcdefghijklmnopqrstuvwxyz"), lambda: made("абвгдежзийклмнопрстуфхцчшщыэюя")) for _ in range(40)]
+    rows = [(10**7 + i, t, None, "s", len(t)) for i, t in enumerate(foreign)]
+    kept = {r["doc_id"]: r["lang"] for r in corpus_pipeline.identify_language(spark, docs.union(spark.createDataFrame(rows, docs.schema)), "").collect()}
+    own = {r["doc_id"]: r["lang"] for r in docs.collect() if r["text"] and any(c.isalpha() for c in r["text"])}
+    assert not set(own) - set(kept)
+    assert not [i for i in kept if i >= 10**7]
+    assert sum(kept[i] == k for i, k in own.items()) >= 0.98 * len(own)
+
+
 def test_pipeline_on_an_empty_table(spark, tmp_path):
     spark.createDataFrame([], DOCS).write.parquet(str(tmp_path / "documents.parquet"))
     assert corpus_pipeline.run(spark, str(tmp_path)).collect() == []
