@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
 from itertools import combinations
 
 from pyspark.sql import DataFrame, SparkSession
@@ -15,6 +17,7 @@ from .plans import fragments, oracles
 from .plans.query import CubeQuery, parse_text
 from .sources import fixtures as fx
 from .sources import generator
+from .streaming import maintain
 
 QUERIES: dict = dict(relational.QUERIES)
 ORACLES: dict[str, str] = dict(relational.ORACLES)
@@ -40,7 +43,7 @@ _answers(wl.EVENTS_QUERIES, wl.events_cube, fx.EVENTS_SQL)
 _answers(wl.EMB_QUERIES, wl.emb_cube, fx.emb_sql([f"d{i}" for i in range(64)]))
 _doc_base, _doc_ranked = fx.doc_sql(3)
 for _name, _q in wl.DOC_QUERIES.items():
-    add(_name, lambda spark, sf, q=_q: wl.doc_cube(spark, sf, 12).answer(q), oracles.answer_sql(_doc_base, _q).replace("WITH base AS", f"WITH ranked AS MATERIALIZED ({_doc_ranked}), base AS", 1))
+    add(_name, lambda spark, sf, q=_q: wl.doc_cube(spark, sf).answer(q), oracles.answer_sql(_doc_base, _q).replace("WITH base AS", f"WITH ranked AS MATERIALIZED ({_doc_ranked}), base AS", 1))
 
 
 def _small(name: str, make, dims, q: CubeQuery, base: str) -> None:
@@ -191,6 +194,25 @@ add(
     f"SELECT qid, count(*) AS cells FROM ({_values_sql('synth10', 2)}) GROUP BY qid",
 )
 
+_UNLIKE = {1: CubeQuery({"status": "F", "oyear": 1997}), 2: CubeQuery({"segment": "BUILDING"}, (), ("sum(cents)",)), 3: CubeQuery({"region": "ASIA"}, (), ("max(cents)", "count"))}
+add(
+    "batch_unlike_measures_orders",
+    lambda spark, sf: wl.orders_cube(spark, sf).answer_batch(_UNLIKE).select("qid", "n", "sum_cents", "max_cents"),
+    f"WITH base AS ({fx.ORDERS_SQL}) "
+    + " UNION ALL ".join(f"SELECT {i} AS qid, count(*) AS n, CAST(sum(cents) AS BIGINT) AS sum_cents, max(cents) AS max_cents FROM base WHERE {oracles.where(q)} HAVING count(*) > 0" for i, q in _UNLIKE.items()),
+)
+
+_PRICE = CubeQuery({"status": "F"}, ("priority",)).between("price", 1000.5, 50000.25)
+
+
+def _range_price(spark, sf):
+    o = fx.read(spark, sf, "orders")
+    wide = o.select((F.col("o_orderkey") + 1).cast("long").alias("tid"), F.col("o_orderstatus").alias("status"), F.col("o_orderpriority").alias("priority"), F.col("o_totalprice").cast("double").alias("price"))
+    return HighDimCube.build(wide, ("status", "priority", "price"), width=2).answer(_PRICE)
+
+
+add("range_pin_price", _range_price, oracles.answer_sql("SELECT o_orderstatus AS status, o_orderpriority AS priority, CAST(o_totalprice AS DOUBLE) AS price FROM orders", _PRICE))
+
 # ------------------------------------------------------------------- baselines
 
 _O3 = ("status", "segment", "price_bin")
@@ -549,15 +571,42 @@ add("bitand_events", _bitand, "SELECT event_type, CAST(hour(ts) AS INTEGER) AS h
 for _mode in ("array", "bitmap"):
     add(f"subcube_orders_q2_{_mode}", lambda spark, sf, m=_mode: HighDimCube.build(fx.orders_wide(spark, sf), fx.ORDERS_DIMS, mode=m).answer(_Q2), oracles.answer_sql(fx.ORDERS_SQL, _Q2))
 
+_AGAIN = CubeQuery({"status": "F"}, ("segment", "oyear"), ("count", "sum(cents)"))
+
+
+def _reinsert(spark, sf):
+    wide = fx.orders_wide(spark, sf)
+    cube = HighDimCube.build(wide, fx.ORDERS_DIMS, ["cents"])
+    return cube.delete(wide.where("tid % 3 = 0").select("tid")).insert(wide.where("tid % 6 = 0")).answer(_AGAIN)
+
+
+add("reinsert_equals_rebuild", _reinsert, oracles.answer_sql(fx.ORDERS_SQL, _AGAIN, "(tid % 3 <> 0 OR tid % 6 = 0)"))
+
+
+def _stream_new_values(spark, sf):
+    """Two batches bring values that the base lacks; the second deletes tuples that the third brings back."""
+    wide = fx.orders_wide(spark, sf)
+    base = HighDimCube.build(wide.where("segment not in ('BUILDING', 'MACHINERY')"), fx.ORDERS_DIMS, ["cents"])
+    store = maintain.StreamedCube(base, f"{_shared_dir(spark)}/stream-{uuid.uuid4().hex}")
+    put = lambda where, op: wide.where(where).withColumn("op", F.lit(op))
+    store.apply(put("segment = 'BUILDING'", "insert"), 0)
+    store.apply(put("segment = 'MACHINERY'", "insert").union(put("segment <> 'MACHINERY' AND tid % 3 = 0", "delete")), 1)
+    store.apply(put("segment <> 'MACHINERY' AND tid % 6 = 0", "insert"), 2)
+    return store.current().answer(_AGAIN)
+
+
+add("stream_new_values", _stream_new_values, oracles.answer_sql(fx.ORDERS_SQL, _AGAIN, "(segment = 'MACHINERY' OR tid % 3 <> 0 OR tid % 6 = 0)"))
+
 # ------------------------------------------------------------------------ store
 
 
-def _round_trip(spark, sf):
-    import tempfile
-    import uuid
+def _shared_dir(spark: SparkSession) -> str:
+    """The folder that driver and executors share; one of our own only where the session names none."""
+    return spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="cubeloom-")
 
-    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp()
-    path = f"{folder}/store-{uuid.uuid4().hex}"
+
+def _round_trip(spark, sf):
+    path = f"{_shared_dir(spark)}/store-{uuid.uuid4().hex}"
     HighDimCube.build(fx.orders_wide(spark, sf), fx.ORDERS_DIMS, ["cents"]).save(path)
     return wl.cells_by_value(HighDimCube.load(spark, path))
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import tempfile
 from functools import reduce
 
 import pyarrow as pa
@@ -32,6 +33,42 @@ def build_dictionary(df: DataFrame, dims) -> DataFrame:
     return counted.select("dim", F.dense_rank().over(W.partitionBy("dim").orderBy("value")).alias("code"), "value", "n")
 
 
+def kept(df: DataFrame) -> DataFrame:
+    """df, computed once and kept in the folder that the session names for checkpoints."""
+    context = df.sparkSession.sparkContext
+    if not context.getCheckpointDir():
+        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="cubeloom-")
+        context.setCheckpointDir(folder)
+    return df.checkpoint()
+
+
+#: Distinct values, about, that a task numbers for a large dictionary.
+NUMBERED_VALUES = 100_000
+
+
+def count_values(df: DataFrame, dims) -> DataFrame:
+    """dim, value, n of every value but null."""
+    long = df.select(*[F.col(d).cast("string").alias(d) for d in dims]).unpivot([], list(dims), "dim", "value")
+    return long.where("value is not null").groupBy("dim", "value").agg(F.count("*").alias("n"))
+
+
+def number_values(counted: DataFrame) -> tuple[DataFrame, dict[str, int]]:
+    """dim, code, value of counted values (dim, value), and how many each dimension has; codes from 1, without gaps.
+
+    A dimension's values are numbered in parts, by a hash, so that no task holds
+    them all; codes are in order of the value within a part only.
+    """
+    sizes = {r["dim"]: r["n"] for r in counted.groupBy("dim").agg(F.count("*").alias("n")).collect()}
+    if not sizes:
+        return counted.select("dim", F.lit(1).cast("int").alias("code"), "value"), sizes
+    parts = F.create_map(*[F.lit(x) for d, n in sizes.items() for x in (d, -(-n // NUMBERED_VALUES))])
+    dealt = counted.select("dim", "value", F.pmod(F.xxhash64("value"), parts[F.col("dim")]).cast("int").alias("part"))
+    before = F.coalesce(F.sum("own").over(W.partitionBy("dim").orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    offsets = dealt.groupBy("dim", "part").agg(F.count("*").alias("own")).select("dim", "part", before.alias("before"))
+    placed = dealt.withColumn("place", F.row_number().over(W.partitionBy("dim", "part").orderBy("value")))
+    return placed.join(offsets, ["dim", "part"]).select("dim", (F.col("before") + F.col("place")).cast("int").alias("code"), "value"), sizes
+
+
 def held_dictionary(dictionary: DataFrame) -> dict[str, list[str]]:
     """Values by dimension in order of their codes, on the driver; ValueError if they are too many."""
     rows = dictionary.select("dim", "code", "value").limit(HELD_VALUES + 1).collect()

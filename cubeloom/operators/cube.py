@@ -12,11 +12,12 @@ from pyspark.sql import functions as F
 
 from ..functions.lists import BLOCK, as_bits, block_of, offset_of, pack, unpack
 from ..plans.fragments import FragmentPlan, group_consecutive
-from ..plans.planner import QueryPlan, make_plan
-from ..plans.query import CubeQuery
+from ..plans.planner import MOST_CELLS, QueryPlan, is_numeric, make_plan, text_of
+from ..plans.query import CubeQuery, Range
 from . import answer as ans
+from . import coding
 from .build import CELLS, Layout, build_cells, cell_stats, intersect_pairs, storage, tids
-from .coding import assign_tids, build_dictionary, encode, held_dictionary
+from .coding import assign_tids, build_dictionary, count_values, encode, held_dictionary
 from .measures import Measure, build_measures
 
 NAMES = [c.split()[0] for c in CELLS.split(", ")]
@@ -36,16 +37,27 @@ class HighDimCube:
     coded: DataFrame | None = None
     measures: DataFrame | None = None
     tombstones: DataFrame | None = None
+    #: dim, code, value; where the values are too many to be held. Then held is empty.
+    dictionary: DataFrame | None = None
     _stats: DataFrame | None = field(default=None, repr=False)
 
     # -------------------------------------------------------------- building
 
     @classmethod
     def build(cls, df: DataFrame, dims, measures=(), plan: FragmentPlan | None = None, width: int = 3, key: str | None = None, route: str = "block", mode: str = "auto", min_support: int = 1) -> HighDimCube:
-        """From a wide table; it needs a column tid, or gets one from key or its place in the files."""
+        """From a wide table; it needs a column tid, or gets one from key or its place in the files.
+
+        Values beyond coding.HELD_VALUES are encoded and decoded by joins, not on the driver.
+        """
         dims = tuple(dims)
         if "tid" not in df.columns:
             df = assign_tids(df, key)
+        counted = count_values(df, dims).persist()
+        if len(counted.select("dim").limit(coding.HELD_VALUES + 1).collect()) > coding.HELD_VALUES:
+            out = cls._build_large(df, dims, counted, measures, plan or group_consecutive(dims, width), route, mode, min_support)
+            counted.unpersist()
+            return out
+        counted.unpersist()
         held = held_dictionary(build_dictionary(df, dims))
         plan = plan or group_consecutive(dims, width)
         size = tuple(len(held.get(d, [])) for d in dims)
@@ -55,6 +67,18 @@ class HighDimCube:
         array = build_measures(df, list(measures)) if measures else None
         return cls(df.sparkSession, layout, build_cells(coded, layout, route, min_support, mode), held, kinds, coded, array)
 
+    @classmethod
+    def _build_large(cls, df: DataFrame, dims, counted: DataFrame, measures, plan: FragmentPlan, route: str, mode: str, min_support: int) -> HighDimCube:
+        numbered, sizes = coding.number_values(counted)
+        # Codes must not be given out anew for every use.
+        numbered = coding.kept(numbered)
+        size = tuple(sizes.get(d, 0) for d in dims)
+        layout = Layout(dims, size, plan, tuple(2 * s + 2 for s in size))
+        coded = coding.kept(coding.encode_joined(df, dims, numbered))
+        kinds = {d: df.schema[d].dataType.simpleString() for d in dims}
+        array = build_measures(df, list(measures)) if measures else None
+        return cls(df.sparkSession, layout, build_cells(coded, layout, route, min_support, mode), {}, kinds, coded, array, dictionary=numbered)
+
     @classmethod
     def from_codes(cls, coded: DataFrame, dims, cardinality, plan: FragmentPlan | None = None, width: int = 3, measures: DataFrame | None = None, route: str = "block", mode: str = "auto") -> HighDimCube:
         """From rows (tid, codes) whose codes are small integers plus one."""
@@ -89,7 +113,37 @@ class HighDimCube:
     # -------------------------------------------------------------- querying
 
     def plans(self, queries: dict[int, CubeQuery]) -> dict[int, QueryPlan]:
-        return {q: make_plan(self.layout, self.held, c) for q, c in queries.items()}
+        if self.dictionary is not None:
+            queries = self._pinned_codes(queries)
+            return {q: make_plan(self.layout, None, c) for q, c in queries.items()}
+        return {q: make_plan(self.layout, self.held, c, self.kinds) for q, c in queries.items()}
+
+    def _pinned_codes(self, queries: dict[int, CubeQuery]) -> dict[int, CubeQuery]:
+        """The queries with codes (less one) for values, which are looked up in the dictionary; MOST_CELLS for a pin at most."""
+        wanted = {(d, json.dumps([repr(v)])): (d, v) for c in queries.values() for d, v in c.pins.items()}
+        found: dict[tuple, list[int | None]] = {}
+        for name, (dim, value) in wanted.items():
+            own, col = self.dictionary.where(F.col("dim") == dim), F.col("value")
+            if value is None:
+                found[name] = [None]
+                continue
+            numeric = is_numeric(self.kinds[dim], ())
+            turn = (lambda x: x.cast("decimal(38,10)") if self.kinds[dim] not in ("float", "double") else x.cast("double")) if numeric else (lambda x: x)  # noqa: B023
+            if isinstance(value, Range):
+                for end, op in ((value.low, "ge"), (value.high, "le")):
+                    if end is not None:
+                        bound = turn(F.lit(text_of(end)))
+                        own = own.where(turn(col) >= bound if op == "ge" else turn(col) <= bound)
+            else:
+                values = list(value) if isinstance(value, (list, tuple, set, frozenset)) else [value]
+                own = own.where(turn(col).isin([turn(F.lit(text_of(v))) for v in values if v is not None]))
+            codes = [r["code"] - 1 for r in own.select("code").limit(MOST_CELLS + 1).collect()]
+            if isinstance(value, (list, tuple, set, frozenset)) and None in value:
+                codes.append(None)
+            if len(codes) > MOST_CELLS:
+                raise ValueError(f"more than {MOST_CELLS} values of {dim} are pinned")
+            found[name] = codes
+        return {q: replace(c, pins={d: found[d, json.dumps([repr(v)])] for d, v in c.pins.items()}) for q, c in queries.items()}
 
     def _local(self, queries: dict[int, CubeQuery], want_tids: bool, explore: str) -> DataFrame:
         plans, orders = self.plans(queries), {q: list(c.explore) for q, c in queries.items()}
@@ -100,9 +154,11 @@ class HighDimCube:
         return way(self.cells, plans, orders, want_tids, self.tombstones)
 
     def answer_batch(self, queries: dict[int, CubeQuery], explore: str = "inverted") -> DataFrame:
-        """qid, mask, codes (in each query's order; ALL where not grouped) and the measures of the first query, for all queries in one job."""
-        first = next(iter(queries.values()))
-        wanted = [Measure.parse(m) for m in first.measures]
+        """qid, mask, codes (in each query's order; ALL where not grouped) and the measures, for all queries in one job.
+
+        Every row has the measures of all queries, in the order in which they are first asked for.
+        """
+        wanted = [Measure.parse(m) for m in dict.fromkeys(m for q in queries.values() for m in q.measures)]
         apex = {q: c for q, c in queries.items() if c.kind == "apex"}
         queries = {q: c if c.pins or c.explore else replace(c, explore=self.layout.dims[:1]) for q, c in queries.items()}
         counts = all(m.kind == "count" for m in wanted)
@@ -117,7 +173,7 @@ class HighDimCube:
         An empty base gives no row, unless emit_zero asks a point query for a count of 0.
         """
         wanted = [Measure.parse(m) for m in query.measures]
-        plan = make_plan(self.layout, self.held, query)
+        plan = self.plans({0: query})[0]
         if query.kind == "point" and wanted == [Measure("count")] and not plan.empty and len(plan.pins) == 1 and self.tombstones is None:
             # One fragment covers the pins: the lists' sizes are the answer.
             f, m, keys = plan.pins[0]
@@ -148,6 +204,10 @@ class HighDimCube:
     def decoded(self, df: DataFrame, dims, column: str = "codes") -> DataFrame:
         for i, d in enumerate(dims):
             code = F.col(column)[i]
+            if self.dictionary is not None:
+                own = self.dictionary.where(F.col("dim") == d).select(F.col("code").alias("_code"), F.col("value").cast(self.kinds[d]).alias(d))
+                df = df.withColumn("_code", code).join(own, "_code", "left").drop("_code")
+                continue
             df = df.withColumn(d, self.value_of(d, code))
         return df.drop(column)
 
@@ -162,7 +222,7 @@ class HighDimCube:
 
     def merge_base(self, query: CubeQuery) -> DataFrame:
         """Tids that the pins leave."""
-        plan = {0: make_plan(self.layout, self.held, CubeQuery(query.pins))}
+        plan = self.plans({0: CubeQuery(query.pins)})
         return ans.local_base(self.cells, plan, {0: []}, True, self.tombstones).select("tid")
 
     def local_base(self, query: CubeQuery) -> DataFrame:
@@ -171,7 +231,7 @@ class HighDimCube:
 
     def explain(self, query: CubeQuery) -> DataFrame:
         """Role, fragment, mask, cells, tids and pages of everything that a query fetches."""
-        plan = make_plan(self.layout, self.held, query)
+        plan = self.plans({0: query})[0]
         rows = [("pin", f, m, k) for f, m, ks in plan.pins for k in ks] + [("explore", f, m, None) for f, m, _ in plan.explores]
         named = F.broadcast(self.spark.createDataFrame(rows, "role string, frag int, mask int, key2 long"))
         met = self.stats().join(named, ["frag", "mask"]).where(F.col("key2").isNull() | (F.col("key2") == F.col("key")))
@@ -183,7 +243,9 @@ class HighDimCube:
     # ----------------------------------------------------------- maintenance
 
     def insert(self, df: DataFrame, key: str | None = None) -> HighDimCube:
-        """New tuples (with tids of their own); new values get the next codes."""
+        """New tuples; new values get the next codes.  A tid that was deleted may come again."""
+        if self.dictionary is not None:
+            raise ValueError("the values of this cube are not held: rebuild")
         if "tid" not in df.columns:
             df = assign_tids(df, key)
         dims, held = self.layout.dims, self.held
@@ -199,11 +261,17 @@ class HighDimCube:
         else:
             coded = df.select("tid", F.array(*[F.coalesce(F.col(d).cast("int") + 1, F.lit(0)) for d in dims]).alias("codes"))
         layout = replace(self.layout, cardinality=size)
-        cells = self.cells.unionByName(build_cells(coded, layout))
+        old, dead = self.cells, self.tombstones
+        if dead is not None:
+            # What was deleted in the blocks of new tuples goes now, since the new ones must not be masked.
+            met = df.select(block_of(F.col("tid")).alias("block")).distinct()
+            old = without(old, dead.join(met, "block", "left_semi"))
+            dead = dead.join(met, "block", "left_anti")
+        cells = old.unionByName(build_cells(coded, layout))
         array = None
         if self.measures is not None:
             array = self.measures.unionByName(build_measures(df, [c for c in self.measures.columns if c not in ("tid", "block")]))
-        return replace(self, layout=layout, held=held, cells=cells, coded=None if self.coded is None else self.coded.unionByName(coded), measures=array, _stats=None)
+        return replace(self, layout=layout, held=held, cells=cells, tombstones=dead, coded=None if self.coded is None else self.coded.unionByName(coded), measures=array, _stats=None)
 
     def delete(self, gone: DataFrame) -> HighDimCube:
         """Tuples whose tid is in gone (tid); lists are masked when read, compact() rewrites them."""
@@ -316,7 +384,9 @@ class HighDimCube:
             self.measures.repartitionByRange(files, "tid").sortWithinPartitions("tid").write.mode("overwrite").parquet(f"{path}/measures")
         if self.coded is not None:
             self.coded.repartitionByRange(files, "tid").sortWithinPartitions("tid").write.mode("overwrite").parquet(f"{path}/coded")
-        spec = {"dims": self.layout.dims, "cardinality": self.layout.cardinality, "capacity": self.layout.capacity, "groups": self.layout.plan.groups, "held": self.held, "kinds": self.kinds, "measures": self.measures is not None, "coded": self.coded is not None}
+        if self.dictionary is not None:
+            self.dictionary.write.mode("overwrite").parquet(f"{path}/dictionary")
+        spec = {"large": self.dictionary is not None, "dims": self.layout.dims, "cardinality": self.layout.cardinality, "capacity": self.layout.capacity, "groups": self.layout.plan.groups, "held": self.held, "kinds": self.kinds, "measures": self.measures is not None, "coded": self.coded is not None}
         self.spark.createDataFrame([(json.dumps(spec),)], "spec string").coalesce(1).write.mode("overwrite").text(f"{path}/spec")
 
     @classmethod
@@ -324,7 +394,7 @@ class HighDimCube:
         spec = json.loads(spark.read.text(f"{path}/spec").first()[0])
         layout = Layout(tuple(spec["dims"]), tuple(spec["cardinality"]), FragmentPlan(tuple(map(tuple, spec["groups"]))), tuple(spec["capacity"]))
         read = lambda name: spark.read.parquet(f"{path}/{name}")
-        return cls(spark, layout, read("cells").select(*NAMES), spec["held"], spec["kinds"], read("coded") if spec["coded"] else None, read("measures") if spec["measures"] else None)
+        return cls(spark, layout, read("cells").select(*NAMES), spec["held"], spec["kinds"], read("coded") if spec["coded"] else None, read("measures") if spec["measures"] else None, dictionary=read("dictionary") if spec.get("large") else None)
 
 
 def without(cells: DataFrame, tombstones: DataFrame) -> DataFrame:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from decimal import Decimal, InvalidOperation
 from itertools import product
 
 from ..operators.build import Layout
@@ -23,28 +24,62 @@ class QueryPlan:
 MOST_CELLS = 20_000
 
 
-def codes_of(layout: Layout, held: dict[str, list[str]] | None, dim: str, value) -> list[int]:
-    """Codes that a pin means; none if no tuple has such a value."""
+#: Spark types whose values are compared as numbers.
+NUMERIC = ("tinyint", "smallint", "int", "bigint", "float", "double", "decimal")
+
+
+def number(text) -> Decimal | None:
+    try:
+        out = Decimal(str(text))
+    except InvalidOperation:
+        return None
+    return None if out.is_nan() else out
+
+
+def is_numeric(kind: str | None, values) -> bool:
+    """Whether a dimension's values are numbers: by its Spark type, or, if that isn't known, by all of them."""
+    if kind is None:
+        return all(number(v) is not None for v in values)
+    return kind.partition("(")[0] in NUMERIC
+
+
+def within(value: Range, numeric: bool):
+    """A test of a value's text against a range; numbers by size, dates, times and texts as they are written; None leaves an end open."""
+    turn = number if numeric else str
+    low, high = (None if x is None else turn(x) for x in (value.low, value.high))
+
+    def test(v) -> bool:
+        v = turn(v)
+        return v is not None and (low is None or low <= v) and (high is None or v <= high)
+
+    return test
+
+
+def text_of(value) -> str:
+    """A pinned value as Spark writes it."""
+    return str(value).lower() if isinstance(value, bool) else str(value)
+
+
+def codes_of(layout: Layout, held: dict[str, list[str]] | None, dim: str, value, kind: str | None = None) -> list[int]:
+    """Codes that a pin means, of a dimension of a Spark type; none if no tuple has such a value."""
     size = layout.cardinality[layout.dims.index(dim)]
     if isinstance(value, Range):
-        if held is None:
-            return [c for c in range(1, size + 1) if int(value.low) <= c - 1 <= int(value.high)]
-        number = all(_is_int(v) for v in held.get(dim, []))
-        turn = int if number else str
-        return [c for c, v in enumerate(held.get(dim, []), 1) if turn(value.low) <= turn(v) <= turn(value.high)]
+        values = range(size) if held is None else held.get(dim, [])
+        fits = within(value, held is None or is_numeric(kind, values))
+        return [c for c, v in enumerate(values, 1) if fits(v)]
     if isinstance(value, (list, tuple, set, frozenset)):
-        return sorted({c for v in value for c in codes_of(layout, held, dim, v)})
+        return sorted({c for v in value for c in codes_of(layout, held, dim, v, kind)})
     if value is None:
         return [0]
     if held is None:
         return [int(value) + 1] if 0 <= int(value) < size else []
-    text = str(value).lower() if isinstance(value, bool) else str(value)
+    text = text_of(value)
     values = held.get(dim, [])
-    return [values.index(text) + 1] if text in values else []
-
-
-def _is_int(v: str) -> bool:
-    return v.lstrip("-").isdigit()
+    if text in values:
+        return [values.index(text) + 1]
+    if kind is not None and is_numeric(kind, ()) and (wanted := number(text)) is not None:
+        return [c for c, v in enumerate(values, 1) if number(v) == wanted]
+    return []
 
 
 def cover(layout: Layout, dims, sizes: dict | None = None) -> list[tuple[int, list[str]]]:
@@ -69,14 +104,10 @@ def cover(layout: Layout, dims, sizes: dict | None = None) -> list[tuple[int, li
     return out
 
 
-def make_plan(layout: Layout, held: dict[str, list[str]] | None, query: CubeQuery, fuse: bool = False) -> QueryPlan:
-    """Per fragment one cell over all its pinned dimensions, and one cuboid over all its explored ones.
-
-    With `fuse`, a fragment that holds both gives the joint cuboid instead,
-    filtered to the pinned codes by the kernel.
-    """
+def make_plan(layout: Layout, held: dict[str, list[str]] | None, query: CubeQuery, kinds: dict[str, str] | None = None) -> QueryPlan:
+    """Per fragment one cell over all its pinned dimensions, and one cuboid over all its explored ones."""
     plan = QueryPlan()
-    codes = {d: codes_of(layout, held, d, v) for d, v in query.pins.items()}
+    codes = {d: codes_of(layout, held, d, v, (kinds or {}).get(d)) for d, v in query.pins.items()}
     if any(not c for c in codes.values()):
         plan.empty = True
         return plan

@@ -9,6 +9,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators.coding import assign_tids
+
 ORDERS_DIMS = ("status", "priority", "oyear", "oquarter", "omonth", "odow", "segment", "nation", "region", "price_bin")
 SALES_DIMS = (
     "returnflag", "linestatus", "linenumber", "discount_pct", "tax_pct", "qty_bin", "ship_year", "ship_month", "status", "priority", "order_year", "order_month",
@@ -52,7 +54,7 @@ ORDERS_SQL = """SELECT CAST(o_orderkey + 1 AS BIGINT) AS tid, o_orderstatus AS s
 
 def sales_wide(spark: SparkSession, sf: str) -> DataFrame:
     lines = read(spark, sf, "lineitem")
-    lines = lines.select("*", (F.col("_metadata.row_index") + 1).alias("tid"))
+    lines = assign_tids(lines)
     o, c, n, r, p, s = (read(spark, sf, t) for t in ("orders", "customer", "nation", "region", "part", "supplier"))
     n2, r2 = n.select(F.col("n_nationkey").alias("n2"), F.col("n_name").alias("supp_nation"), F.col("n_regionkey").alias("nr2")), r.select(F.col("r_regionkey").alias("r2"), F.col("r_name").alias("supp_region"))
     wide = lines.join(o, lines.l_orderkey == o.o_orderkey).join(c, F.col("o_custkey") == F.col("c_custkey"))
@@ -185,7 +187,7 @@ PAGES_SQL = """SELECT CAST(page_id + 1 AS BIGINT) AS tid, split_part(url, ':', 1
 
 def conv_features(spark: SparkSession, sf: str) -> DataFrame:
     c = read(spark, sf, "conversations")
-    return c.select((F.col("_metadata.row_index") + 1).alias("tid"), "role", F.col("turn").cast("int").alias("turn"), F.least(F.floor(F.length("text") / 100), F.lit(9)).cast("int").alias("len_bin"))
+    return assign_tids(c).select("tid", "role", F.col("turn").cast("int").alias("turn"), F.least(F.floor(F.length("text") / 100), F.lit(9)).cast("int").alias("len_bin"))
 
 
 CONV_SQL = "SELECT role, CAST(turn AS INTEGER) AS turn, CAST(least(length(text) // 100, 9) AS INTEGER) AS len_bin FROM conversations"
@@ -245,7 +247,7 @@ def synth_orders(spark: SparkSession, sf: str, dims: int, cardinality: int, skew
 
 def synth_lineitem(spark: SparkSession, sf: str, dims: int, cardinality: int, skew: float) -> DataFrame:
     t = (F.col("l_orderkey") * 1009 + F.col("l_partkey") * 31 + F.col("l_suppkey") * 7 + F.col("l_linenumber")).cast("long")
-    rows = read(spark, sf, "lineitem").select((F.col("_metadata.row_index") + 1).alias("tid"), t.alias("t"))
+    rows = assign_tids(read(spark, sf, "lineitem")).select("tid", t.alias("t"))
     return synth(rows, F.col("t"), dims, cardinality, skew)
 
 

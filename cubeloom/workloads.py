@@ -28,11 +28,7 @@ def orders_cube(spark: SparkSession, sf: str, width: int = 3, dims=fx.ORDERS_DIM
     return _kept(spark, sf, ("orders", width, tuple(dims), plan), lambda: HighDimCube.build(fx.orders_wide(spark, sf), dims, ["cents"], plan, width))
 
 
-#: The dimensions of the sales fixture that queries touch: fragments of the others would only be stored.
-SALES_QUERY_DIMS = ("returnflag", "linestatus", "qty_bin", "ship_year", "ship_month", "brand", "segment", "ptype", "cust_region")
-
-
-def sales_cube(spark: SparkSession, sf: str, width: int = 3, dims=SALES_QUERY_DIMS) -> HighDimCube:
+def sales_cube(spark: SparkSession, sf: str, width: int = 3, dims=fx.SALES_DIMS) -> HighDimCube:
     return _kept(spark, sf, ("sales", width, tuple(dims)), lambda: HighDimCube.build(fx.sales_wide(spark, sf), dims, ["qty", "cents"], None, width))
 
 
