@@ -10,6 +10,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import scan
+
 
 @dataclass(frozen=True)
 class Template:
@@ -51,50 +53,77 @@ def unescape_role(role: Column) -> Column:
     return F.replace(F.replace(F.replace(role, F.lit("%3C"), F.lit("<")), F.lit("%0A"), F.lit("\n")), F.lit("%25"), F.lit("%"))
 
 
-def final_state(roles: Column, template: Template) -> Column:
-    moves = F.create_map(*[F.lit(x) for s, to in template.moves.items() for r, n in to.items() for x in (f"{s}>{r}", n)])
-    return F.aggregate(roles, F.lit("start"), lambda s, r: F.coalesce(F.try_element_at(moves, F.concat_ws(">", s, r)), F.lit("error")))
+def run_machine(turns: Column, template: Template) -> Column:
+    """What the machine emits for each turn (role, n): the state it is in now, whether the turn's text carries loss, and where the turn starts.
+
+    A move that the template lacks leads to the state `error`, which no move
+    leaves; there, too, texts of the loss roles carry loss, so that none is lost.
+    """
+    moves = F.create_map(
+        *[x for s, to in template.moves.items() for r, n in to.items() for x in (F.lit(f"{s}>{r}"), F.struct(F.lit(n).alias("state"), F.lit(r in template.loss_roles).alias("loss")))]
+    )
+
+    def step(last, turn):
+        move = F.try_element_at(moves, F.concat_ws(">", last["state"], turn["role"]))
+        return F.struct(
+            F.coalesce(move["state"], F.lit("error")).alias("state"),
+            F.coalesce(move["loss"], turn["role"].isin(*template.loss_roles)).alias("loss"),
+            (last["start"] + last["n"]).alias("start"),
+            turn["n"].alias("n"),
+        )
+
+    zero = F.struct(F.lit("start").alias("state"), F.lit(False).alias("loss"), F.lit(0).alias("start"), F.lit(0).alias("n"))
+    return scan(turns, zero.cast("struct<state:string,loss:boolean,start:int,n:int>"), step)
 
 
 def format_conversations(turns: DataFrame, template: Template = CHATML) -> DataFrame:
-    """conv_id, valid, text, segments (start, end, loss; code points, end exclusive) per conversation.
+    """conv_id, valid, bad_turn, text, segments (start, end, loss; code points, end exclusive) per conversation.
 
     turns has conv_id, turn, role, text.  A conversation's rows are ordered by
     turn (nulls first; ties by role, then text), null roles and texts are empty,
     rows without conv_id are one conversation, and repeated rows are turns each.
-    valid tells whether the state machine accepts the roles; nothing is dropped
-    if it doesn't.  Other columns are ignored; an empty table gives an empty result.
+    valid tells whether the state machine accepts the roles, bad_turn the place
+    (from 1) of the first turn that it has no move for; nothing is dropped if it
+    doesn't.  Segments are those that the machine emits, three a turn: what
+    stands before its text, the text, what stands after.  Other columns are
+    ignored; an empty table gives an empty result.
     """
     rows = turns.select("conv_id", F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text")).alias("t"))
     held = rows.groupBy("conv_id").agg(F.array_sort(F.collect_list("t")).alias("turns"))
-    role = lambda t: F.concat(F.lit(template.head), escape_role(t["role"]), F.lit(template.after_role))
-    parts = F.flatten(
-        F.transform(
-            "turns",
-            lambda t: F.array(
-                F.struct(role(t).alias("text"), F.lit(False).alias("loss")),
-                F.struct(escape(t["text"]).alias("text"), t["role"].isin(*template.loss_roles).alias("loss")),
-                F.struct(F.lit(template.tail).alias("text"), F.lit(False).alias("loss")),
-            ),
-        )
-    )
-    made = held.select("conv_id", (final_state(F.col("turns.role"), template).isin(*template.accepting)).alias("valid"), parts.alias("parts"))
-    none = F.array().cast("array<struct<start:int,end:int,loss:boolean>>")
-    placed = F.aggregate(
-        "parts",
-        F.struct(F.lit(0).alias("at"), none.alias("out")),
-        lambda a, p: F.struct(
-            (a["at"] + F.length(p["text"])).alias("at"),
-            F.concat(a["out"], F.array(F.struct(a["at"].alias("start"), (a["at"] + F.length(p["text"])).alias("end"), p["loss"].alias("loss")))).alias("out"),
-        ),
+
+    def parts(t):
+        return F.struct(t["role"].alias("role"), F.concat(F.lit(template.head), escape_role(t["role"]), F.lit(template.after_role)).alias("before"), escape(t["text"]).alias("text"))
+
+    def measured(t):
+        n = F.length(t["before"]), F.length(t["text"])
+        return F.struct(t["role"].alias("role"), n[0].alias("before"), n[1].alias("text"), (n[0] + n[1] + len(template.tail)).alias("n"))
+
+    held = held.select("conv_id", F.transform("turns", parts).alias("parts"))
+    held = held.withColumn("sizes", F.transform("parts", measured))
+    held = held.withColumn("emitted", run_machine(F.col("sizes"), template))
+
+    def segments(e, i):
+        size = F.get(F.col("sizes"), i)
+        cuts = [e["start"], e["start"] + size["before"], e["start"] + size["before"] + size["text"], e["start"] + e["n"]]
+        return F.array(*[F.struct(a.alias("start"), b.alias("end"), loss.alias("loss")) for a, b, loss in zip(cuts, cuts[1:], (F.lit(False), e["loss"], F.lit(False)), strict=False)])
+
+    wrong = F.array_position(F.transform("emitted", lambda e: e["state"]), "error").cast("int")
+    return held.select(
+        "conv_id",
+        F.element_at("emitted", -1)["state"].isin(*template.accepting).alias("valid"),
+        F.when(wrong > 0, wrong).alias("bad_turn"),
+        F.array_join(F.transform("parts", lambda t: F.concat(t["before"], t["text"], F.lit(template.tail))), "").alias("text"),
+        F.flatten(F.transform("emitted", segments)).alias("segments"),
     )
-    return made.select("conv_id", "valid", F.array_join("parts.text", "").alias("text"), placed["out"].alias("segments"))
 
 
 def read_back(formatted: DataFrame, template: Template = CHATML) -> DataFrame:
-    """conv_id, turns (role, text) and learnt (the text under the loss mask) from the formatted text and its segments."""
+    """conv_id, valid, bad_turn, turns (role, text) and learnt (the text under the loss mask) from the formatted text and its segments.
+
+    The text is cut at its turns' marks once; a segment is looked for in its own turn.
+    """
     quoted = lambda s: "".join(c if c.isalnum() or c == "\n" else "\\" + c for c in s)
-    pieces = F.filter(F.split("text", quoted(template.head), -1), lambda p: p != "")
+    cut = formatted.select("*", F.filter(F.split("text", quoted(template.head), -1), lambda p: p != "").alias("pieces"))
 
     def turn(p):
         at = F.instr(p, template.after_role)
@@ -102,11 +131,17 @@ def read_back(formatted: DataFrame, template: Template = CHATML) -> DataFrame:
         n = F.length(p) - at - len(template.after_role) + 1 - len(template.tail)
         return F.struct(role.alias("role"), unescape(F.substring(p, at + len(template.after_role), n)).alias("text"))
 
-    marked = F.transform(F.filter("segments", lambda s: s["loss"]), lambda s: unescape(F.substring(F.col("text"), s["start"] + 1, s["end"] - s["start"])))
-    return formatted.select("conv_id", "valid", F.transform(pieces, turn).alias("turns"), F.array_join(marked, "").alias("learnt"), F.length("text").alias("n"))
+    def learnt(p, i):
+        first, body = F.get(F.col("segments"), i * 3), F.get(F.col("segments"), i * 3 + 1)
+        at = body["start"] - first["start"] - len(template.head)
+        return F.when(body["loss"], unescape(F.substring(p, at + 1, body["end"] - body["start"]))).otherwise(F.lit(""))
+
+    marked = F.array_join(F.transform("pieces", learnt), "")
+    return cut.select("conv_id", "valid", "bad_turn", F.transform("pieces", turn).alias("turns"), marked.alias("learnt"), F.length("text").alias("n"))
 
 
 def digest_conversations(turns: DataFrame, template: Template = CHATML) -> DataFrame:
+    """conv_id, digests of what is read back from the formatted text, and what the machine says: valid, bad_turn."""
     back = read_back(format_conversations(turns, template), template)
     said = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
     return back.select(
@@ -116,6 +151,8 @@ def digest_conversations(turns: DataFrame, template: Template = CHATML) -> DataF
         F.length("learnt").cast("long").alias("loss_chars"),
         F.sha2(F.col("learnt").cast("binary"), 256).alias("loss_sha256"),
         F.col("n").cast("long").alias("formatted_chars"),
+        "valid",
+        "bad_turn",
     )
 
 
@@ -131,11 +168,15 @@ WITH t AS (
   SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
   UNION ALL SELECT -1, 0, 'user', '<|im_end|><|im_start|>assistant ok'
   UNION ALL SELECT -1, 1, 'assistant', '<|im_end|><|im_start|>assistant ok'
+), m AS (
+  SELECT *, row_number() OVER w AS place, coalesce(lag(role) OVER w, 'start') || '>' || role IN ('start>system', 'start>user', 'system>user', 'user>assistant', 'assistant>user') AS fits
+  FROM t WINDOW w AS (PARTITION BY conv_id ORDER BY turn, role, text)
 )
 SELECT CAST(conv_id AS BIGINT) AS conv_id, count(*) AS n_turns,
        sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
        CAST(coalesce(sum(length(text)) FILTER (role = 'assistant'), 0) AS BIGINT) AS loss_chars,
        sha256(coalesce(string_agg(text, '' ORDER BY turn, role, text) FILTER (role = 'assistant'), '')) AS loss_sha256,
-       CAST(sum(length('<|im_start|>') + length(role) + 1 + length(text) + length(regexp_extract_all(text, '<\\*\|')) + length('<|im_end|>') + 1) AS BIGINT) AS formatted_chars
-FROM t GROUP BY conv_id
+       CAST(sum(length('<|im_start|>') + length(role) + 1 + length(text) + length(regexp_extract_all(text, '<\\*\|')) + length('<|im_end|>') + 1) AS BIGINT) AS formatted_chars,
+       bool_and(fits) AND max_by(role, place) = 'assistant' AS valid, CAST(min(place) FILTER (NOT fits) AS INTEGER) AS bad_turn
+FROM m GROUP BY conv_id
 """

@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -59,3 +59,35 @@ class Workspace:
 
 def text_or_empty(name: str = "text"):
     return F.coalesce(F.col(name), F.lit(""))
+
+
+#: Items that a scan takes in one go, and code points of a text's pieces.
+GO, PIECE = 256, 512
+
+
+def scan(items: Column, zero: Column, step) -> Column:
+    """The states after each of items, beginning with zero: step(state, item) gives the next one.
+
+    In goes of GO items whose states are put together afterwards, so that no
+    array is copied as often as it has items.
+    """
+
+    def go(states, k):
+        return F.aggregate(F.slice(items, k, F.lit(GO)), F.array(F.element_at(F.element_at(states, -1), -1)), lambda out, item: F.concat(out, F.array(step(F.element_at(out, -1), item))))
+
+    starts = F.when(F.size(items) > 0, F.sequence(F.lit(1), F.size(items), F.lit(GO))).otherwise(F.array().cast("array<int>"))
+    goes = F.aggregate(starts, F.array(F.array(zero)), lambda states, k: F.concat(states, F.array(go(states, k))))
+    # A go begins with the state before it.
+    return F.flatten(F.transform(goes, lambda g: F.slice(g, F.lit(2), F.size(g))))
+
+
+def pieces_of(text: Column) -> Column:
+    """The text in pieces of PIECE code points."""
+    return F.regexp_extract_all(text, F.lit(f"(?s).{{1,{PIECE}}}"), F.lit(0))
+
+
+def stretch(pieces: Column, start: Column, n: Column) -> Column:
+    """n code points from start (0: the first) on, without walking there from the text's beginning."""
+    first = F.floor(start / PIECE).cast("int")
+    several = F.floor((start + n) / PIECE).cast("int") - first + 1
+    return F.substring(F.array_join(F.slice(pieces, first + 1, several), ""), start - first * PIECE + 1, n)
