@@ -4,10 +4,11 @@ Only DataFrame functions are used.  A kind's matches and the text between them
 come from the same pattern (extraction and splitting), so a span's place is a
 sum of lengths, in code points.
 
-Base kinds (email, ip, card, phone) are kept whatever their score.  Two more
-are added where their score reaches ACCEPT: iban (mod-97 must confirm) and
-national (nine digits in groups of 3-2-4, which no checksum confirms, so only a
-context word near it carries the score over the bar).
+Base kinds (email, ip, card, phone) are kept whatever their score.  Three more
+are added where their score reaches ACCEPT: iban (mod-97 must confirm), national
+(nine digits in groups of 3-2-4) and secret (a key or token: 20 characters or
+more, letters and digits).  No checksum confirms the last two, so only a context
+word near them carries the score over the bar.
 """
 
 from __future__ import annotations
@@ -17,6 +18,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import pieces_of, scan, stretch
+
 ACCEPT = 0.6
 #: Code points before and after a span in which context words count.
 NEAR = 48
@@ -42,6 +45,7 @@ KINDS = (
     # Where one may begin; iban_in() says where it ends.
     Kind("iban", r"(?<![A-Za-z0-9])[A-Z](?=[A-Z][0-9]{2}(?: ?[A-Z0-9]){11})", "", False, 0.7, r"(?i)\b(iban|bank|account|transfer)\b"),
     Kind("national", r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", "-", False, 0.4, r"(?i)\b(ssn|social|security|national|identity|id)\b"),
+    Kind("secret", r"(?<![A-Za-z0-9_-])[A-Za-z0-9_-]{20,}+", "", False, 0.4, r"(?i)\b(token|secret|key|apikey|password|passwd|credential|bearer|auth)\b"),
 )
 
 # Characters of an IBAN by country, without spaces.
@@ -116,50 +120,55 @@ def confirmed(kind: str, match: Column) -> Column:
         return F.length(_digits(match)).between(10, 15)
     if kind == "iban":
         return match != ""
+    if kind == "secret":
+        return match.rlike("[0-9]") & match.rlike("[A-Za-z]")
     return F.lit(True)
 
 
-def spans_of(kind: Kind, order: int, text: Column) -> Column:
-    """Spans of one kind: structs of start, order, end, score."""
+def matches_of(kind: Kind, text: Column) -> Column:
+    """What the kind's pattern finds: structs of gap (code points since the match before), match, n (its own)."""
     found = F.regexp_extract_all(text, F.lit(kind.pattern), F.lit(0))
-    between = F.transform(F.split(text, kind.pattern, -1), lambda p: F.length(p))
-    # Pieces and matches alternate, beginning with a piece.
-    pairs = F.transform(found, lambda m, i: F.struct(F.element_at(between, i + 1).alias("gap"), m.alias("match"), F.length(m).alias("n")))
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,match:string>>").alias("spans"))
-
-    def add(a, p):
-        at = a["at"] + p["gap"]
-        match = iban_in(F.substring(text, at + 1, F.lit(_IBAN_SEES))) if kind.name == "iban" else p["match"]
-        span = F.struct(at.alias("start"), (at + F.length(match)).alias("end"), match.alias("match"))
-        return F.struct((at + p["n"]).alias("at"), F.when(confirmed(kind.name, match), F.concat(a["spans"], F.array(span))).otherwise(a["spans"]).alias("spans"))
-
-    walked = F.aggregate(pairs, start, add)["spans"]
-
-    def scored(s):
-        before = F.substring(text, F.greatest(s["start"] - NEAR + 1, F.lit(1)), F.least(F.lit(NEAR), s["start"]))
-        after = F.substring(text, s["end"] + 1, F.lit(NEAR))
-        near = F.concat_ws(" ", before, after).rlike(kind.context)
-        return F.struct(s["start"].alias("start"), F.lit(order).alias("kind"), s["end"].alias("end"), F.when(near, F.lit(kind.prior + 0.25)).otherwise(F.lit(kind.prior)).alias("score"))
-
-    spans = F.transform(walked, scored)
-    if not kind.base:
-        spans = F.filter(spans, lambda s: s["score"] >= ACCEPT)
-    none = F.array().cast("array<struct<start:int,kind:int,end:int,score:double>>")
+    # What is between and matches alternate, beginning with the former.
+    pairs = F.zip_with(found, F.split(text, kind.pattern, -1), lambda m, g: F.struct(F.length(g).alias("gap"), m.alias("match"), F.length(m).alias("n")))
     may = text.contains(kind.needs) if kind.needs else F.lit(True)
-    if kind.name in ("ip", "card", "iban", "national"):
+    if kind.name in ("ip", "card", "iban", "national", "secret"):
         may = may & text.rlike("[0-9]")
+    if kind.prior < ACCEPT:
+        may = may & text.rlike(kind.context)
     if kind.name == "card":
         may = may & (F.length(_digits(text)) >= 14)
     if kind.name == "iban":
         may = may & text.rlike("[A-Z]{2}[0-9]{2}")
-    return F.when(may, spans).otherwise(none)
+    none = F.array().cast("array<struct<gap:int,match:string,n:int>>")
+    return F.when(may, F.filter(pairs, lambda p: p["match"].isNotNull())).otherwise(none)
+
+
+def spans_of(kind: Kind, order: int, pairs: Column, pieces: Column) -> Column:
+    """Spans of one kind: structs of start, kind (its order), end, score.
+
+    pairs and pieces must be columns, not expressions: these would be evaluated anew for every span.
+    """
+    start = F.struct(F.lit(0).alias("start"), F.lit(0).alias("n"), F.lit("").alias("match")).cast("struct<start:int,n:int,match:string>")
+    walked = scan(pairs, start, lambda a, p: F.struct((a["start"] + a["n"] + p["gap"]).alias("start"), p["n"].alias("n"), p["match"].alias("match")))
+    if kind.name == "iban":
+        walked = F.transform(walked, lambda s: F.struct(s["start"].alias("start"), iban_in(stretch(pieces, s["start"], F.lit(_IBAN_SEES))).alias("match")))
+    walked = F.filter(walked, lambda s: confirmed(kind.name, s["match"]))
+
+    def scored(s):
+        first, end = F.greatest(s["start"] - NEAR, F.lit(0)), s["start"] + F.length(s["match"])
+        near = F.concat_ws(" ", stretch(pieces, first, s["start"] - first), stretch(pieces, end, F.lit(NEAR))).rlike(kind.context)
+        return F.struct(s["start"].alias("start"), F.lit(order).alias("kind"), end.alias("end"), F.when(near, F.lit(kind.prior + 0.25)).otherwise(F.lit(kind.prior)).alias("score"))
+
+    spans = F.transform(walked, scored)
+    return spans if kind.base else F.filter(spans, lambda s: s["score"] >= ACCEPT)
 
 
 def find_spans(docs: DataFrame, passed: list[str]) -> DataFrame:
     """The passed columns and spans: all spans of text by start, kind and end, each with its score."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    by_kind = docs.select(*passed, *([] if "text" in passed else ["text"]), *[spans_of(k, n, text).alias(f"_spans{n}") for n, k in enumerate(KINDS)])
-    return by_kind.select(*passed, F.array_sort(F.concat(*[f"_spans{n}" for n in range(len(KINDS))])).alias("spans"))
+    met = docs.select(*passed, pieces_of(text).alias("_pieces"), *[matches_of(k, text).alias(f"_pairs{n}") for n, k in enumerate(KINDS)])
+    by_kind = met.select(*passed, "_pieces", *[spans_of(k, n, F.col(f"_pairs{n}"), F.col("_pieces")).alias(f"_spans{n}") for n, k in enumerate(KINDS)])
+    return by_kind.select(*passed, "_pieces", F.array_sort(F.concat(*[f"_spans{n}" for n in range(len(KINDS))])).alias("spans"))
 
 
 def _joined(spans: Column) -> Column:
@@ -173,7 +182,7 @@ def _count(order: int) -> Column:
 
 
 def find_personal_data(docs: DataFrame) -> DataFrame:
-    """doc_id, counts of the base kinds, base_sha256 and spans (kind:start:end, joined by commas) per row of docs.
+    """doc_id, counts of the base kinds, base_sha256, spans (kind:start:end, joined by commas) and their number per row of docs.
 
     Null and empty texts have no span; repeated rows are searched each; other
     columns are ignored; an empty table gives an empty result.
@@ -182,23 +191,25 @@ def find_personal_data(docs: DataFrame) -> DataFrame:
     base = [n for n, k in enumerate(KINDS) if k.base]
     counts = [_count(n).cast("long").alias(f"n_{KINDS[n].name}") for n in base]
     kept = F.filter("spans", lambda s: s["kind"].isin(base))
-    return found.select("doc_id", *counts, F.sha2(_joined(kept).cast("binary"), 256).alias("base_sha256"), _joined(F.col("spans")).alias("spans"))
+    return found.select("doc_id", *counts, F.sha2(_joined(kept).cast("binary"), 256).alias("base_sha256"), _joined(F.col("spans")).alias("spans"), F.size("spans").cast("long").alias("n_spans"))
 
 
 def redact(docs: DataFrame) -> DataFrame:
-    """docs with every span of text replaced by its kind in brackets; of spans that overlap, the part not yet replaced goes."""
+    """docs with every span of text replaced by its kind in brackets; of spans that overlap, the part not yet replaced goes.
+
+    Null texts stay null, empty texts and those without a span as they are;
+    repeated rows are redacted each; an empty table gives an empty result.
+    """
     names = F.array(*[F.lit(f"[{k.name}]") for k in KINDS])
     others = [c for c in docs.columns if c != "text"]
     found = find_spans(docs, docs.columns)
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-    walked = F.aggregate(
-        "spans",
-        start,
-        lambda a, s: F.struct(
-            F.greatest(a["at"], s["end"]).alias("at"),
-            F.when(s["start"] >= a["at"], F.concat(a["out"], F.substring(F.col("text"), a["at"] + 1, s["start"] - a["at"]), F.element_at(names, s["kind"] + 1))).otherwise(a["out"]).alias("out"),
-        ),
-    )
-    clean = found.withColumn("_walked", F.when(F.size("spans") > 0, walked))
-    text = F.when(F.col("_walked").isNotNull(), F.concat(F.col("_walked.out"), F.expr("substring(text, _walked.at + 1)"))).otherwise(F.col("text"))
-    return clean.select(*others, text.alias("text")).select(*docs.columns)
+    zero = F.struct(F.lit(0).alias("from"), F.lit(0).alias("start"), F.lit(0).alias("to"), F.lit(0).alias("kind"))
+    # Where what stays before a span begins, and up to where all is replaced.
+    step = lambda a, s: F.struct(a["to"].alias("from"), s["start"].alias("start"), F.greatest(a["to"], s["end"]).alias("to"), s["kind"].alias("kind"))
+    walked = found.withColumn("_walked", scan(F.col("spans"), zero.cast("struct<from:int,start:int,to:int,kind:int>"), step))
+    fresh = F.filter("_walked", lambda w: w["start"] >= w["from"])
+    parts = F.transform(fresh, lambda w: F.concat(stretch(F.col("_pieces"), w["from"], w["start"] - w["from"]), F.element_at(names, w["kind"] + 1)))
+    last = F.element_at("_walked", -1)["to"]
+    rest = stretch(F.col("_pieces"), last, F.length("text") - last)
+    text = F.when(F.size("spans") > 0, F.concat(F.array_join(parts, ""), rest)).otherwise(F.col("text"))
+    return walked.select(*others, text.alias("text")).select(*docs.columns)
