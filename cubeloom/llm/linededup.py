@@ -69,16 +69,23 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, every: int = EVERY, lea
     named = rows.where("doc_id is not null")
     owners = first.select(F.col("first.doc_id").alias("doc_id"), F.col("first.start").alias("start"), F.col("first.end").alias("end"), "key")
     owners = owners.groupBy("doc_id").agg(F.collect_list(F.struct("key", "start", "end")).alias("own"))
-    texts = named.join(owners.hint("merge"), "doc_id").select(F.split("text", "\n", -1).alias("lines"), F.explode("own").alias("o"))
-    texts = texts.select(F.col("o.key").alias("key"), body(F.col("lines"), F.col("o")).alias("bytes"))
+    texts = named.join(owners.hint("merge"), "doc_id").select(F.split("text", "\n", -1).alias("lines"), "own")
+    # The size is asked for so that the text is split once, not once for every chunk.
+    bodies = F.when(F.size("lines") > 0, F.transform("own", lambda o: F.struct(o["key"].alias("key"), body(F.col("lines"), o).alias("bytes"))))
+    texts = texts.select(F.explode(bodies).alias("o")).select("o.key", "o.bytes")
     doubtful = again.join(texts, "key").groupBy("doc_id").agg(F.collect_set(F.struct("start", "end", "bytes")).alias("doubtful"))
 
     met = named.join(doubtful.hint("merge"), "doc_id", "left")
     met = met.unionByName(rows.where("doc_id is null"), allowMissingColumns=True).select("doc_id", "text", *passed, F.split("text", "\n", -1).alias("lines"), "doubtful")
     sure = F.filter("doubtful", lambda s: F.array_join(F.slice(F.col("lines"), s["start"] + 1, s["end"] - s["start"]), "\n") == s["bytes"])
-    met = met.select("doc_id", "text", *passed, "lines", F.when(F.col("doubtful").isNotNull(), F.transform(sure, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end")))).alias("gone"))
-    left = F.filter("lines", lambda x, i: ~F.exists("gone", lambda s: (i >= s["start"]) & (i < s["end"])))
-    met = met.select("doc_id", "text", *passed, F.coalesce(F.size("lines"), F.lit(0)).alias("lines"), F.when(F.size("gone") > 0, left).alias("left"))
+    gone = F.array_sort(F.transform(sure, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"))))
+    met = met.select("doc_id", "text", *passed, "lines", F.when(F.col("doubtful").isNotNull(), gone).alias("gone"))
+    # The lines between one chunk that goes and the next one; chunks never overlap.
+    starts, ends = F.transform("gone", lambda g: g["start"]), F.transform("gone", lambda g: g["end"])
+    between = F.zip_with(F.concat(F.array(F.lit(0)), ends), F.concat(starts, F.array(F.size("lines"))), lambda a, b: F.struct(a.alias("start"), b.alias("end")))
+    left = F.flatten(F.transform(between, lambda g: F.slice(F.col("lines"), g["start"] + 1, g["end"] - g["start"])))
+    met = met.select("doc_id", "text", *passed, "lines", F.when(F.size("gone") > 0, left).alias("left"))
+    met = met.select("doc_id", "text", *passed, F.coalesce(F.size("lines"), F.lit(0)).alias("lines"), "left")
     n_lines = F.when(F.col("lines") < 0, 0).otherwise(F.col("lines")).cast("long")
     return met.select(
         "doc_id",
