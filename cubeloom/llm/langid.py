@@ -16,6 +16,8 @@ from __future__ import annotations
 
 import math
 import re
+import sys
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -39,9 +41,26 @@ LOWEST, SLACK = 0.01, 0.5
 LEAST_TEXTS, LEAST_OF_LANGUAGE = 20, 50
 #: Texts of fewer n-grams (repeats count little) are too short to tell.
 LEAST_GRAMS = 8
+#: Languages that may be learnt; more are an error, not languages.
+MOST_LANGUAGES = 10_000
+
+
 _NOT_LETTERS = re.compile(r"[\W\d_]+")
 
 
+@lru_cache(maxsize=1)
+def _numbers() -> frozenset[str]:
+    """Fractions, superscripts and the like: word characters without decimal value that are no letters."""
+    return frozenset(c for c in map(chr, range(sys.maxunicode + 1)) if c.isalnum() and not c.isalpha() and not c.isdecimal())
+
+
+def letters_only(text: str) -> str:
+    """The text with one space for every run of what isn't a letter."""
+    if not text.isascii() and (there := _numbers().intersection(text)):
+        text = text.translate(dict.fromkeys(map(ord, there), " "))
+    return _NOT_LETTERS.sub(" ", text)
+
+
 class GramSpace:
     """Vectors of letters and n-grams; the same on every machine."""
 
@@ -77,7 +96,7 @@ class GramSpace:
 
     def grams(self, text: str) -> tuple[np.ndarray, np.ndarray]:
         """Distinct n-grams of the text's letters (a space stands for all else), and their counts."""
-        words = _NOT_LETTERS.sub(" ", text).strip().lower()
+        words = letters_only(text).strip().lower()
         if not words:
             return np.empty(0, np.int64), np.empty(0, np.int64)
         codes = np.frombuffer(f" {words} ".encode("utf-32-le"), dtype="<u4").astype(np.int64)
@@ -159,7 +178,9 @@ class Profiles(GramSpace):
 def _sample(docs: DataFrame, per_language: int) -> DataFrame | None:
     """lang and text of about per_language rows of each language; None if no row has both."""
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull())
-    counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).limit(MOST_LANGUAGES + 1).collect()}
+    if len(counts) > MOST_LANGUAGES:
+        raise ValueError(f"more than {MOST_LANGUAGES} languages")
     if not counts:
         return None
     share = F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(1.0, per_language / n))])
