@@ -281,13 +281,36 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = WORDS, pe
 
     Words are split at ASCII white space, A-Z are lower-cased.  Texts that are
     null, empty or without words have no shingle and no link; shorter texts than
-    a shingle are one shingle.  Rows of the same id count as one document if
-    their sets are equal.  A row without id has no link, a null component and is
-    kept.  Other columns are ignored; an empty table gives an empty result.
+    a shingle are one shingle.  Rows of the same id are one document, which is
+    linked with all that any of its texts is linked with.  A row without id has
+    no link, a null component and is kept.  Other columns are ignored; an empty
+    table gives an empty result.
     """
     work = Workspace(spark, "neardup")
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
     prints = work.keep(fingerprints(rows, words))
+    several = prints.where("doc_id is not null").groupBy("doc_id").agg(F.min("set_key").alias("x"), F.max("set_key").alias("y")).where("x <> y")
+    if several.isEmpty():
+        return _by_unique_ids(spark, work, rows, prints, words, percent)
+
+    # Ids with several texts: each text gets a number of its own, and numbers of one id are linked afterwards.
+    named = rows.withColumn("digest", F.md5(F.coalesce("text", F.lit("")).cast("binary")))
+    numbers = work.keep(named.where("doc_id is not null").select("doc_id", "digest").distinct().withColumn("number", F.monotonically_increasing_id()))
+    texts = work.keep(named.dropDuplicates(["doc_id", "digest"]).join(numbers, ["doc_id", "digest"]).select(F.col("number").alias("doc_id"), "text"))
+    made = work.keep(_by_unique_ids(spark, Workspace(spark, "neardup"), texts, work.keep(fingerprints(texts, words)), words, percent))
+    kin = numbers.groupBy("doc_id").agg(F.min("number").alias("b")).join(numbers, "doc_id").select(F.col("number").alias("a"), "b")
+    labels = components(work, made.select(F.col("doc_id").alias("a"), F.col("component_id").alias("b")).union(kin))
+    label = numbers.join(labels, numbers["number"] == labels["id"], "left").select("doc_id", "digest", "number", F.coalesce("label", "number").alias("label"))
+    label = work.keep(label)
+    least = label.groupBy("label").agg(F.min("doc_id").alias("component_id"))
+    sizes = made.select(F.col("doc_id").alias("number"), "n_shingles")
+    found = label.join(least, "label").join(sizes, "number").select("doc_id", "digest", "n_shingles", "component_id")
+    out = named.where("doc_id is not null").select("doc_id", "digest").join(found, ["doc_id", "digest"]).select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
+    return out.union(prints.where("doc_id is null").select("doc_id", "n_shingles", F.lit(None).cast("long").alias("component_id"), F.lit(True).alias("kept")))
+
+
+def _by_unique_ids(spark: SparkSession, work: Workspace, rows: DataFrame, prints: DataFrame, words: int, percent: int) -> DataFrame:
+    """near_duplicates() of rows (doc_id, text) with their fingerprints, in which rows of one id have equal sets."""
     classes = prints.where("set_key is not null").groupBy("set_key").agg(F.min("doc_id").alias("rep"))
     heads = prints.select("set_key", F.col("doc_id").alias("rep"), "sig", "bands").join(classes, ["set_key", "rep"], "left_semi")
     heads = work.keep(heads.select(F.col("rep").alias("id"), "sig", "bands").dropDuplicates(["id"]))
@@ -343,8 +366,10 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = WORDS, pe
     if not found.isEmpty():
         labels = components(work, labels.select(F.col("id").alias("a"), F.col("label").alias("b")).union(found))
 
-    work.only(prints, labels)
+    # A table, so that a set of very many copies can be split.
     moved = classes.join(labels.select(F.col("id").alias("rep"), "label"), "rep", "left").select("set_key", F.coalesce("label", "rep").alias("component"))
+    moved = work.keep(moved)
+    work.only(prints, moved)
     out = prints.select("doc_id", "n_shingles", "set_key").join(moved, "set_key", "left")
     component = F.coalesce("component", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
