@@ -20,6 +20,8 @@ SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 #: Queries of a batch, as many as the experiments run.
 BATCH = int(os.environ.get("BENCH_QUERIES", "1000"))
+#: Tuples of the experiment at full scale.
+TUPLES = int(os.environ.get("BENCH_TUPLES", "1000000"))
 
 
 def main() -> None:
@@ -66,6 +68,26 @@ def main() -> None:
             cube.evict()
         coded.unpersist()
 
+    # The query experiments at their own scale, and the mean number of cells that they answer.
+    for config, widths in (("synth10", (1, 2, 3, 4)), ("synth20", (1, 3))):
+        dims, skew, pins = wl.SYNTH[config]
+        coded = fx.synth_range(spark, TUPLES, dims, 10, skew, partitions=4 * int(CPUS)).persist()
+        coded.count()
+        for width in widths:
+            cube = HighDimCube.from_codes(coded, fx.synth_dims(dims), [10] * dims, width=width)
+            cube.cells.persist()
+            label = f"large_{config}_f{width}"
+            timed(f"build_{label}", cube.cells.count)
+            for explored, name in ((0, "point"), (2, "sub2"), (4, "sub4")):
+                qs = costs.random_queries(BATCH, fx.synth_dims(dims), 10, pins, explored, seed=7)
+                n = timed(f"{name}_{label}", lambda cube=cube, qs=qs: cube.answer_batch(qs).count())
+                figures[f"ms_per_query_{name}_{label}"] = round(1000 * queries[f"{name}_{label}"] / BATCH, 3)
+                figures[f"cells_per_query_{name}_{label}"] = round(n / BATCH, 1)
+                if explored != 2:
+                    figures[f"pages_per_query_{name}_{label}"] = round(costs.io_batch(cube, qs).agg({"pages": "avg"}).first()[0], 1)
+            cube.evict()
+        coded.unpersist()
+
     # One query at a time, and the scan that it replaces.
     cube = wl.orders_cube(spark, SF)
     timed("build_orders", cube.cells.count)
