@@ -174,6 +174,17 @@ add("tidcube_orders4_dfs", lambda spark, sf: _tidset(spark, sf, fx.orders_wide(s
 add("tidcube_sales5", lambda spark, sf: _tidset(spark, sf, fx.sales_wide(spark, sf), _S5), oracles.cube_sql(fx.SALES_SQL, _S5))
 add("iceberg_tidcube_sales5", lambda spark, sf: _tidset(spark, sf, fx.sales_wide(spark, sf), _S5, 5), oracles.cube_sql(fx.SALES_SQL, _S5, "count(*) >= 5"))
 
+add("iceberg_tidcube_sales5_dfs", lambda spark, sf: _tidset(spark, sf, fx.sales_wide(spark, sf), _S5, 5, "dfs"), oracles.cube_sql(fx.SALES_SQL, _S5, "count(*) >= 5"))
+
+
+def _tree(spark, sf, wide, dims, support=1):
+    cube = HighDimCube.build(wide, dims, width=1)
+    return cubing.spread(cubing.tree_cube(cube.coded, len(dims), support), dims, cube.value_of).select("mask", *dims, "n")
+
+
+add("tree_cube_orders4", lambda spark, sf: _tree(spark, sf, fx.orders_wide(spark, sf), _D4), oracles.cube_sql(fx.ORDERS_SQL, _D4))
+add("iceberg_tree_cube_sales5", lambda spark, sf: _tree(spark, sf, fx.sales_wide(spark, sf), _S5, 5), oracles.cube_sql(fx.SALES_SQL, _S5, "count(*) >= 5"))
+
 # --------------------------------------------------------------------- batches
 
 
@@ -186,6 +197,15 @@ for _config in wl.SYNTH:
     for _q, _name in ((0, "point"), (2, "sub2"), (4, "sub4")):
         add(f"batch_{_name}_{_config}", lambda spark, sf, c=_config, q=_q: wl.batch(spark, sf, c, q), _values_sql(_config, _q))
 
+for _config in wl.SYNTH:
+    for _q, _name in ((0, "point"), (2, "sub2"), (4, "sub4")):
+        _dims = fx.synth_dims(wl.SYNTH[_config][0])
+        add(
+            f"batch_{_name}_{_config}_thousand",
+            lambda spark, sf, c=_config, q=_q: wl.batch(spark, sf, c, q, n=1000),
+            oracles.many_sql(fx.synth_sql("orders", _dims, 10, wl.SYNTH[_config][1]), _dims, wl.synth_queries(_config, _q, 1000), _q),
+        )
+
 _BATCH = {1: CubeQuery({"status": "F", "oyear": 1997}), 2: CubeQuery({"segment": "BUILDING"}), 3: CubeQuery({"region": "ASIA", "omonth": 5})}
 add("batch_point_orders", lambda spark, sf: wl.orders_cube(spark, sf).answer_batch(_BATCH).select("qid", "n"), f"WITH base AS ({fx.ORDERS_SQL}) " + " UNION ALL ".join(f"SELECT {i} AS qid, count(*) AS n FROM base WHERE {oracles.where(q)} HAVING count(*) > 0" for i, q in _BATCH.items()))
 add(
@@ -245,6 +265,15 @@ add(
 SELECT count(*) AS cells, count(*) FILTER (n > 1) AS shared_cells, count(*) FILTER (n = 1) AS single_cells, count(DISTINCT tid) FILTER (n = 1) AS base_tuples,
  count(*) FILTER (n > 1) + count(DISTINCT tid) FILTER (n = 1) AS condensed FROM c""",
 )
+add("condensed_cube_orders3", lambda spark, sf: baselines.condensed_cells(baselines.condensed_cube(fx.orders_wide(spark, sf), _COND), _COND), oracles.cube_sql(fx.ORDERS_SQL, _COND))
+
+
+def _partial(spark, sf):
+    wide = fx.sales_wide(spark, sf)
+    return baselines.partial_answers(baselines.partial_cube(wide, _S5, 5), baselines.cuboid_sizes(wide, _S5), _S5)
+
+
+add("partial_cube_sales5", _partial, oracles.cube_sql(fx.SALES_SQL, _S5))
 add("approx_cube_orders3", lambda spark, sf: baselines.approx_cube(fx.orders_wide(spark, sf), _O3, 0.2))
 
 
@@ -410,6 +439,15 @@ for _w in (1, 2, 3, 4):
                 lambda spark, sf, d=_dims, s=_skew, w=_w, qs=_queries: costs.io_batch(wl.synth_cube(spark, sf, d, 10, s, w), qs),
                 _io_sql(fx.synth_sql("orders", fx.synth_dims(_dims), 10, _skew), _queries, fragments.group_consecutive(fx.synth_dims(_dims), _w).groups),
             )
+for _w in (1, 2, 3, 4):
+    for _config, (_n_dims, _skew, _) in wl.SYNTH.items():
+        for _q in (0, 4):
+            _dims, _queries = fx.synth_dims(_n_dims), wl.synth_queries(_config, _q, 1000)
+            add(
+                f"io_{'point' if not _q else 'sub4'}_{_config}_f{_w}_thousand",
+                lambda spark, sf, d=_n_dims, s=_skew, w=_w, qs=_queries: costs.io_batch(wl.synth_cube(spark, sf, d, 10, s, w), qs),
+                oracles.many_pages_sql(fx.synth_sql("orders", _dims, 10, _skew), _queries, fragments.group_consecutive(_dims, _w).groups),
+            )
 for _name, _qs in (("io_point_orders", {1: wl.ORDERS_QUERIES["point_orders_3"]}), ("io_subcube_orders", {1: _Q2, 4: _Q4})):
     add(_name, lambda spark, sf, qs=_qs: costs.io_batch(wl.orders_cube(spark, sf), qs), _io_sql(fx.ORDERS_SQL, _qs, _GROUPS3))
 
@@ -550,6 +588,27 @@ add(
 SELECT dim, value, count(*) AS n, CAST(sum(g) AS BIGINT) AS unary, CAST(sum(2 * {_log2('g')} + 1) AS BIGINT) AS gamma,
  CAST(sum({_log2('g')} + 2 * {_log2(_log2('g') + ' + 1')} + 1) AS BIGINT) AS delta, count(*) * length(bin(max(g))) AS binary, count(*) * 32 AS raw FROM g GROUP BY 1, 2""",
 )
+
+
+def _golomb_sizes(spark, sf):
+    wide = fx.orders_wide(spark, sf)
+    long = wide.select("tid", *[F.col(d).cast("string").alias(d) for d in fx.ORDERS_DIMS]).unpivot("tid", list(fx.ORDERS_DIMS), "dim", "value")
+    lists = long.groupBy("dim", "value").agg(F.count("*").alias("n"), F.max("tid").alias("last"))
+    m = F.greatest(F.lit(1), F.round(F.lit(codecs.LN2) * F.col("last") / F.col("n"))).cast("long")
+    w = relational.W.partitionBy("dim", "value").orderBy("tid")
+    gaps = long.select("dim", "value", (F.col("tid") - F.coalesce(F.lag("tid").over(w), F.lit(0))).alias("g"))
+    met = gaps.join(lists.select("dim", "value", m.alias("m")), ["dim", "value"])
+    return met.groupBy("dim", "value", "m").agg(F.count("*").alias("n"), F.sum(codecs.golomb_bits(F.col("g"), F.col("m"))).alias("golomb"))
+
+
+add(
+    "codec_golomb_orders",
+    _golomb_sizes,
+    f"""WITH l AS ({_postings_sql(fx.ORDERS_SQL, fx.ORDERS_DIMS)}), p AS (SELECT dim, value, CAST(greatest(1, round({codecs.LN2!r} * max(tid) / count(*))) AS BIGINT) AS m FROM l GROUP BY 1, 2),
+g AS (SELECT dim, value, tid - coalesce(lag(tid) OVER (PARTITION BY dim, value ORDER BY tid), 0) AS g FROM l),
+x AS (SELECT dim, value, m, (g - 1) // m AS q, (g - 1) % m AS r, CASE WHEN m = 1 THEN 0 ELSE length(bin(m - 1)) END AS w FROM g JOIN p USING (dim, value))
+SELECT dim, value, m, count(*) AS n, CAST(sum(q + 1 + CASE WHEN w = 0 THEN 0 WHEN r < (CAST(1 AS BIGINT) << w) - m THEN w - 1 ELSE w END) AS BIGINT) AS golomb FROM x GROUP BY 1, 2, 3""",
+)
 add(
     "bitmap_events",
     lambda spark, sf: fx.events_dims(spark, sf).groupBy("event_type", F.bitmap_bucket_number("tid").alias("block")).agg(F.bitmap_count(F.bitmap_construct_agg(F.bitmap_bit_position("tid"))).alias("n")),

@@ -12,6 +12,7 @@ import math
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+LN2 = math.log(2)
 CODES = ("unary", "binary", "gamma", "delta", "golomb")
 
 
@@ -42,7 +43,7 @@ def _delta(g: int) -> str:
 
 
 def golomb_parameter(n_ids: int, universe: int) -> int:
-    return max(1, round(math.log(2) * universe / max(1, n_ids)))
+    return max(1, round(LN2 * universe / max(1, n_ids)))
 
 
 def _golomb(g: int, m: int) -> str:
@@ -129,3 +130,11 @@ def code_bits(gap: Column, code: str) -> Column:
     if code == "delta":
         return (k + 2 * floor_log2(k + 1) + 1).cast("long")
     raise ValueError(code)
+
+
+def golomb_bits(gap: Column, m: Column) -> Column:
+    """Bits of a gap with a parameter."""
+    width = F.when(m == 1, F.lit(0)).otherwise(F.length(F.bin(m - 1)))
+    short = F.call_function("shiftleft", F.lit(1).cast("long"), width) - m
+    q, r = F.floor((gap - 1) / m), (gap - 1) % m
+    return (q + 1 + F.when(width == 0, F.lit(0)).when(r < short, width - 1).otherwise(width)).cast("long")

@@ -44,7 +44,6 @@ def quotient_cube(df: DataFrame, dims) -> DataFrame:
     A cell is its class's upper bound if no dimension that it leaves open is
     constant over its tuples.
     """
-    spans = [x for i, d in enumerate(dims) for x in (F.min(d).alias(f"_lo{i}"), F.max(d).alias(f"_hi{i}"), F.count(d).alias(f"_c{i}"))]
     # Grouped columns are replaced in the output of cube, so the spans are over copies.
     copies = df.select(*dims, *[F.col(d).alias(f"_x{i}") for i, d in enumerate(dims)])
     spans = [x for i in range(len(dims)) for x in (F.min(f"_x{i}").alias(f"_lo{i}"), F.max(f"_x{i}").alias(f"_hi{i}"), F.count(f"_x{i}").alias(f"_c{i}"))]
@@ -65,6 +64,83 @@ def condensed_sizes(df: DataFrame, dims) -> DataFrame:
     ).withColumn("condensed", F.col("shared_cells") + F.col("base_tuples"))
 
 
+def condensed_cube(df: DataFrame, dims) -> DataFrame:
+    """A condensed cube as it is stored: single, masks, dims, n.
+
+    Cells of several tuples stand for themselves, under their one mask.  A tuple
+    that is alone in some cells is stored once, with the least sets of
+    dimensions that tell it from all others; it is alone under all wider ones.
+    """
+    copies = df.select(F.col("tid").alias("_tid"), *dims)
+    cells = copies.cube(*dims).agg(mask_of(dims), F.count("*").alias("n"), F.min("_tid").alias("_tid"))
+    shared = cells.where("n > 1").select(F.lit(False).alias("single"), F.array("mask").alias("masks"), *dims, "n")
+    # A tuple has at most 2^d masks, whatever the table's size.
+    alone = cells.where("n = 1").groupBy("_tid").agg(F.collect_set("mask").alias("all"))
+    within = lambda m: F.exists("all", lambda o: (o != m) & (o.bitwiseAND(m) == o))
+    least = alone.select("_tid", F.filter("all", lambda m: ~within(m)).alias("masks"))
+    return shared.union(copies.join(least, "_tid").select(F.lit(True), F.array_sort("masks"), *dims, F.lit(1).cast("long")))
+
+
+def condensed_cells(stored: DataFrame, dims, only: int | None = None) -> DataFrame:
+    """mask, dims, n: the full cube, or one of its cuboids, from a condensed one."""
+    whole = F.sequence(F.lit(0), F.lit((1 << len(dims)) - 1))
+    told = F.filter(whole, lambda m: F.exists("masks", lambda o: o.bitwiseAND(m) == o))
+    masks = F.when(F.col("single"), told).otherwise(F.col("masks"))
+    rows = stored.select(F.explode(masks).alias("mask"), *dims, "n")
+    if only is not None:
+        rows = rows.where(F.col("mask") == only)
+    return rows.select("mask", *[F.when(F.col("mask").bitwiseAND(F.lit(1 << i)) != 0, F.col(d)).alias(d) for i, d in enumerate(dims)], "n")
+
+
+def cuboid_sizes(df: DataFrame, dims) -> dict[int, int]:
+    """About how many cells every cuboid has, by mask: sketches, in one pass."""
+    masks = range(1, 1 << len(dims))
+    sketch = lambda m: F.approx_count_distinct(F.struct(*[d for i, d in enumerate(dims) if m >> i & 1]))
+    row = df.agg(*[sketch(m).alias(str(m)) for m in masks]).first()
+    return {0: 1} | {m: row[str(m)] for m in masks}
+
+
+def choose_cuboids(sizes: dict[int, int], more: int) -> list[int]:
+    """Masks to store: the finest cuboid, then one by one that which saves the most rows read over all cuboids that it can answer."""
+    top = max(sizes)
+    cost = {m: sizes[top] for m in sizes}
+    chosen = [top]
+    for _ in range(more):
+        saved = lambda v: sum(max(0, cost[m] - sizes[v]) for m in sizes if m & v == m)
+        best = max((m for m in sizes if m not in chosen), key=lambda v: (saved(v), -v), default=None)
+        if best is None or not saved(best):
+            break
+        chosen.append(best)
+        cost = {m: min(c, sizes[best]) if m & best == m else c for m, c in cost.items()}
+    return chosen
+
+
+def partial_cube(df: DataFrame, dims, more: int) -> dict[int, DataFrame]:
+    """The chosen cuboids, by mask: their dimensions and n; coarser ones from the finest."""
+    dims = list(dims)
+    named = lambda m: [d for i, d in enumerate(dims) if m >> i & 1]
+    top, *others = choose_cuboids(cuboid_sizes(df, dims), more)
+    finest = materialise_cuboid(df, dims)
+    return {top: finest} | {m: finest.groupBy(*named(m)).agg(F.sum("n").alias("n")) for m in others}
+
+
+def partial_answers(views: dict[int, DataFrame], sizes: dict[int, int], dims, masks=None) -> DataFrame:
+    """mask, dims, n of cuboids (all if not named), each from the smallest stored one that holds its dimensions."""
+    dims = list(dims)
+    kinds = dict(views[max(views)].dtypes)
+    served: dict[int, list[int]] = {}
+    for m in sizes if masks is None else masks:
+        served.setdefault(min((v for v in views if v & m == m), key=lambda v: (sizes[v], v)), []).append(m)
+    parts = []
+    for v, wanted in served.items():
+        own = [d for i, d in enumerate(dims) if v >> i & 1]
+        sets = [[F.col(d) for i, d in enumerate(dims) if m >> i & 1] for m in wanted]
+        mask = sum((F.when(F.grouping(d) == 0, F.lit(1 << dims.index(d))).otherwise(F.lit(0)) for d in own), F.lit(0))
+        rows = views[v].groupingSets(sets, *own).agg(mask.cast("int").alias("mask"), F.sum("n").alias("n")) if own else views[v].select(F.lit(0).alias("mask"), "n")
+        parts.append(rows.where("n is not null").select("mask", *[F.col(d) if d in own else F.lit(None).cast(kinds[d]).alias(d) for d in dims], "n"))
+    return reduce(DataFrame.union, parts)
+
+
 def sharing_cube_size(tuples: int, dims: int, cardinality: int) -> float:
     """Growth law of a cube that shares prefixes and suffixes; its exponent rises with the number of dimensions."""
     return tuples ** (1 + 1 / math.log(cardinality, dims))

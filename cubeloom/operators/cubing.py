@@ -13,8 +13,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.lists import BLOCK, block_of, unpack
 from ..plans.fragments import FragmentPlan
 from .build import Layout, build_cells, intersect_pairs, invert
+from .coding import HELD_VALUES
+
+CELL_COUNTS = "mask int, codes array<int>, n long"
+#: Stands in a tree for all values of a dimension that are too rare.
+STAR = -1
 
 
 def mask_of(dims) -> Column:
@@ -53,10 +59,6 @@ def multiway_cube(df: DataFrame, dims) -> DataFrame:
     return out
 
 
-def _cells_frame(schema_dims: int) -> str:
-    return "mask int, codes array<int>, n long"
-
-
 def bottom_up_cube(coded: DataFrame, n_dims: int, min_support: int = 1) -> DataFrame:
     """mask, codes, n by recursive partitioning with support pruning, on coded rows (tid, codes).
 
@@ -81,13 +83,110 @@ def bottom_up_cube(coded: DataFrame, n_dims: int, min_support: int = 1) -> DataF
                     visit(rows[part], mask | 1 << d, [*key, int(values[part[0]])], d + 1)
 
         visit(np.arange(len(codes)), 1 << lead, [int(codes[0, lead])], lead + 1)
-        cols = list(zip(*out, strict=True)) or [(), (), ()]
-        return pa.table([pa.array(cols[0], pa.int32()), pa.array(cols[1], pa.list_(pa.int32())), pa.array(cols[2], pa.int64())], ["mask", "codes", "n"])
+        return _as_cells(out)
 
     rows = coded.select("codes", F.posexplode("codes").alias("lead", "code"))
-    cells = rows.groupBy("lead", "code").applyInArrow(below, "mask int, codes array<int>, n long")
-    apex = coded.agg(F.count("*").alias("n")).where(F.col("n") >= max(1, min_support)).select(F.lit(0).alias("mask"), F.array().cast("array<int>").alias("codes"), "n")
-    return cells.union(apex)
+    cells = rows.groupBy("lead", "code").applyInArrow(below, CELL_COUNTS)
+    return cells.union(_apex(coded, min_support))
+
+
+def _by_lists(postings: DataFrame, n_dims: int) -> DataFrame:
+    """Depth-first walk over a block's tid lists: a cell's list selects what stays of every later dimension's postings."""
+
+    def walk(table: pa.Table) -> pa.Table:
+        held: list[list[tuple[int, np.ndarray]]] = [[] for _ in range(n_dims)]
+        for d, code, form, payload in zip(*(table.column(c).to_pylist() for c in ("frag", "code", "form", "payload")), strict=True):
+            held[d].append((code, unpack(form, payload)))
+        lists = []
+        for cells in held:
+            cells.sort(key=lambda x: x[0])
+            offs = np.concatenate([x for _, x in cells]) if cells else np.empty(0, np.int64)
+            lists.append((np.repeat([c for c, _ in cells], [len(x) for _, x in cells]).astype(np.int64), offs))
+        member = np.zeros(BLOCK, bool)
+        out: list[tuple[int, list[int], int]] = []
+
+        def visit(lists, mask, key, start):
+            for d in range(start, n_dims):
+                codes, offs = lists[d]
+                cut = np.flatnonzero(np.diff(codes)) + 1
+                for lo, hi in zip([0, *cut], [*cut, len(codes)], strict=True):
+                    if lo == hi:
+                        continue
+                    cell = mask | 1 << d, [*key, int(codes[lo])], int(hi - lo)
+                    out.append(cell)
+                    if d + 1 == n_dims:
+                        continue
+                    member[offs[lo:hi]] = True
+                    stays = [None] * (d + 1) + [(c[m], o[m]) for c, o in lists[d + 1 :] for m in [member[o]]]
+                    member[offs[lo:hi]] = False
+                    visit(stays, cell[0], cell[1], d + 1)
+
+        visit(lists, 0, [], 0)
+        return _as_cells(out)
+
+    return postings.select("frag", F.col("codes")[0].alias("code"), "block", "form", "payload").groupBy("block").applyInArrow(walk, CELL_COUNTS)
+
+
+def _as_cells(out: list[tuple[int, list[int], int]]) -> pa.Table:
+    cols = list(zip(*out, strict=True)) or [(), (), ()]
+    return pa.table([pa.array(cols[0], pa.int32()), pa.array(cols[1], pa.list_(pa.int32())), pa.array(cols[2], pa.int64())], ["mask", "codes", "n"])
+
+
+def _apex(coded: DataFrame, min_support: int) -> DataFrame:
+    return coded.agg(F.count("*").alias("n")).where(F.col("n") >= max(1, min_support)).select(F.lit(0).alias("mask"), F.array().cast("array<int>").alias("codes"), "n")
+
+
+def tree_cube(coded: DataFrame, n_dims: int, min_support: int = 1) -> DataFrame:
+    """mask, codes, n from prefix trees, on coded rows (tid, codes): the tree-based family.
+
+    Every block of tuples makes a tree with a level for each dimension.  A node's
+    children give the cells that group its level; the children folded together,
+    with subtrees that only one of them has shared, give those that don't.
+    With a support, values too rare for any cell are one starred branch that no
+    cell is read from, if the frequent ones are few enough to be sent to tasks.
+    """
+    keep = None
+    if min_support > 1:
+        often = coded.select(F.posexplode("codes").alias("d", "code")).groupBy("d", "code").count().where(F.col("count") >= min_support).select("d", "code")
+        found = often.limit(HELD_VALUES + 1).collect()
+        if len(found) <= HELD_VALUES:
+            keep = [np.array(sorted(r["code"] for r in found if r["d"] == d), dtype=np.int64) for d in range(n_dims)]
+
+    def fold(nodes):
+        if len(nodes) == 1:
+            return nodes[0]
+        by: dict[int, list] = {}
+        for _, children in nodes:
+            for c, child in children.items():
+                by.setdefault(c, []).append(child)
+        return [sum(n for n, _ in nodes), {c: fold(same) for c, same in by.items()}]
+
+    def grow(table: pa.Table) -> pa.Table:
+        codes = np.asarray(table.column("codes").combine_chunks().flatten()).reshape(table.num_rows, -1).astype(np.int64)
+        if keep is not None:
+            codes = np.column_stack([np.where(np.isin(codes[:, d], keep[d]), codes[:, d], STAR) for d in range(n_dims)])
+        root = [0, {}]
+        for row, n in zip(*(x.tolist() for x in np.unique(codes, axis=0, return_counts=True)), strict=True):
+            node = root
+            for c in row:
+                node = node[1].setdefault(c, [0, {}])
+                node[0] += n
+        out: list[tuple[int, list[int], int]] = []
+
+        def walk(node, depth, mask, key):
+            if depth == n_dims or not node[1]:
+                return
+            for c, child in node[1].items():
+                if c != STAR:
+                    out.append((mask | 1 << depth, [*key, c], child[0]))
+                    walk(child, depth + 1, mask | 1 << depth, [*key, c])
+            walk(fold(list(node[1].values())), depth + 1, mask, key)
+
+        walk(root, 0, 0, [])
+        return _as_cells(out)
+
+    parts = coded.select(block_of(F.col("tid")).alias("block"), "codes").groupBy("block").applyInArrow(grow, CELL_COUNTS)
+    return parts.groupBy("mask", "codes").agg(F.sum("n").alias("n")).where(F.col("n") >= min_support).union(_apex(coded, min_support))
 
 
 def tidset_cube(coded: DataFrame, dims, cardinality, min_support: int = 1, order: str = "bfs") -> DataFrame:
@@ -95,19 +194,20 @@ def tidset_cube(coded: DataFrame, dims, cardinality, min_support: int = 1, order
 
     bfs extends all cells of a level with the postings of later dimensions and
     prunes, before the next level, those whose support over all blocks is too
-    small; dfs walks down from each value of each leading dimension.
+    small; dfs walks down from every list within each block, after values of too
+    little support went; block sorts a block's rows by key once per cuboid.
     """
     dims = tuple(dims)
     layout = Layout(dims, tuple(cardinality), FragmentPlan((dims,)))
     layout.check()
-    apex = coded.agg(F.count("*").alias("n")).where(F.col("n") >= max(1, min_support)).select(F.lit(0).alias("mask"), F.array().cast("array<int>").alias("codes"), "n")
-    if order == "dfs":
-        return bottom_up_cube(coded, len(dims), min_support)
-    if min_support <= 1:
-        cells = build_cells(coded, layout)
+    apex = _apex(coded, min_support)
+    if order == "block":
+        cells = build_cells(coded, layout, min_support=min_support)
         return cells.groupBy("mask", "key").agg(F.first("codes").alias("codes"), F.sum(F.col("n").cast("long")).alias("n")).select("mask", "codes", "n").union(apex)
 
     def supported(cells: DataFrame) -> DataFrame:
+        if min_support <= 1:
+            return cells
         kept = cells.groupBy("mask", "key").agg(F.sum("n").alias("s")).where(F.col("s") >= min_support).select("mask", "key")
         return cells.join(kept, ["mask", "key"], "left_semi").select(*cells.columns)
 
@@ -116,7 +216,11 @@ def tidset_cube(coded: DataFrame, dims, cardinality, min_support: int = 1, order
     level = postings.join(F.broadcast(spots), "frag").select(
         F.lit(0).alias("frag"), F.expr("cast(shiftleft(1, frag) AS int)").alias("mask"), "key", "codes", "block", "n", "form", "payload", F.col("frag").alias("bit"), "bits"
     )
-    level = supported(level).persist()
+    level = supported(level)
+    if order == "dfs":
+        lists = level.select(F.col("bit").alias("frag"), "codes", "block", "form", "payload")
+        return _by_lists(lists, len(dims)).groupBy("mask", "codes").agg(F.sum("n").alias("n")).where(F.col("n") >= min_support).union(apex)
+    level = level.persist()
     fresh = level.select("bit", "bits", F.col("key").alias("code"), "block", F.col("form").alias("form2"), F.col("payload").alias("payload2"))
     level = level.drop("bit", "bits")
     levels = [level]

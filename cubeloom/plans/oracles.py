@@ -70,6 +70,41 @@ def batch_sql(base: str, queries: dict[int, CubeQuery], width: int) -> str:
     return f"WITH base AS MATERIALIZED ({base}) " + " UNION ALL ".join(parts)
 
 
+def many_sql(base: str, dims, queries: dict[int, CubeQuery], width: int) -> str:
+    """As batch_sql, for any number of queries that pin single numbers: they are rows of a table."""
+    at = {d: i + 1 for i, d in enumerate(dims)}
+    pins = len(next(iter(queries.values())).pins)
+    rows = ", ".join(f"({qid}, {[at[d] for d in q.pins]}, {list(q.pins.values())}, {[at[d] for d in q.explore]}::INTEGER[])" for qid, q in queries.items())
+    met = " AND ".join(f"c[p[{i}]] = v[{i}]" for i in range(1, pins + 1))
+    vals = [f"v{i}" for i in range(width)]
+    hits = "".join(f", c[e[{i + 1}]] AS v{i}" for i in range(width))
+    group = f", CUBE ({', '.join(vals)})" if vals else ""
+    cols = "".join(f", {v}" for v in vals)
+    return f"WITH base AS MATERIALIZED (SELECT [{', '.join(dims)}] AS c FROM ({base})), q(qid, p, v, e) AS (VALUES {rows}), hits AS (SELECT qid{hits} FROM base, q WHERE {met}) SELECT qid, {mask(vals)}{cols}, count(*) AS n FROM hits GROUP BY qid{group}"
+
+
+def many_pages_sql(base: str, queries: dict[int, CubeQuery], groups) -> str:
+    """qid, pin_pages, explore_pages, pages, packed_pages of any number of queries: every cuboid's cells once, then lookups."""
+    cells, pins, asks = [], [], []
+    for f, g in enumerate(groups):
+        for m in range(1, 1 << len(g)):
+            dims = [d for i, d in enumerate(g) if m >> i & 1]
+            cells.append(f"SELECT {f} AS frag, {m} AS mask, concat_ws('|', {', '.join(dims)}) AS cell, count(*) AS n FROM base GROUP BY {', '.join(dims)}")
+    for qid, q in queries.items():
+        for f, g in enumerate(groups):
+            bits = lambda named: sum(1 << i for i, d in enumerate(g) if d in named)  # noqa: B023, E731
+            if bits(q.pins):
+                pins.append(f"({qid}, {f}, {bits(q.pins)}, '{'|'.join(str(q.pins[d]) for d in g if d in q.pins)}')")
+            if bits(q.explore):
+                asks.append(f"({qid}, {f}, {bits(q.explore)})")
+    asked = f"VALUES {', '.join(asks)}" if asks else "SELECT 0, 0, 0 WHERE false"
+    return f"""WITH base AS MATERIALIZED ({base}), cells AS MATERIALIZED ({' UNION ALL '.join(cells)}), pins(qid, frag, mask, cell) AS (VALUES {', '.join(pins)}), asks(qid, frag, mask) AS ({asked}),
+cuboids AS (SELECT frag, mask, sum(ceil(n / 1024.0)) AS pages, ceil(sum(n) / 1024.0) AS packed FROM cells GROUP BY 1, 2),
+a AS (SELECT qid, sum(ceil(n / 1024.0)) AS x FROM pins JOIN cells USING (frag, mask, cell) GROUP BY 1), b AS (SELECT qid, sum(pages) AS y, sum(packed) AS z FROM asks JOIN cuboids USING (frag, mask) GROUP BY 1)
+SELECT qid, CAST(coalesce(x, 0) AS BIGINT) AS pin_pages, CAST(coalesce(y, 0) AS BIGINT) AS explore_pages, CAST(coalesce(x, 0) + coalesce(y, 0) AS BIGINT) AS pages, CAST(coalesce(x, 0) + coalesce(z, 0) AS BIGINT) AS packed_pages
+FROM (SELECT DISTINCT qid FROM pins) LEFT JOIN a USING (qid) LEFT JOIN b USING (qid)"""
+
+
 def fragments_sql(base: str, groups) -> str:
     """frag, mask, value (joined by |), n of every cell."""
     parts = []
