@@ -60,6 +60,8 @@ _small("subcube_parts", fx.part_dims, ("brand", "ptype", "size", "w1", "w2"), Cu
 _Q2, _Q4 = wl.ORDERS_QUERIES["subcube_orders_q2"], wl.ORDERS_QUERIES["subcube_orders_q4"]
 for _way in ("pruned", "forward"):
     add(f"subcube_orders_q4_{_way}", lambda spark, sf, w=_way: wl.orders_cube(spark, sf).answer(_Q4, explore=w), oracles.answer_sql(fx.ORDERS_SQL, _Q4))
+for _name in ("mixed_fragment_orders", "subcube_orders_q4", "range_pin_orders"):
+    add(f"{_name}_fused", lambda spark, sf, q=wl.ORDERS_QUERIES[_name]: wl.orders_cube(spark, sf).answer(q, explore="fused"), oracles.answer_sql(fx.ORDERS_SQL, wl.ORDERS_QUERIES[_name]))
 _text = "pin status=F, oyear=1997; explore omonth, region; measure count"
 add("sql_subcube", lambda spark, sf: wl.orders_cube(spark, sf).answer(parse_text(_text)), oracles.answer_sql(fx.ORDERS_SQL, _Q2))
 add(

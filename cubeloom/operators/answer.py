@@ -29,7 +29,7 @@ ALL = -1
 
 
 def fetch(cells: DataFrame, plans: dict[int, QueryPlan], pins: bool = True, explores: bool = True) -> DataFrame:
-    """The cells that the plans read: pinned ones by key, explored cuboids whole."""
+    """The cells that the plans read: pinned ones by key, explored cuboids whole, fused ones by their pinned codes."""
     if len(plans) > MOST_QUERIES:
         raise ValueError(f"more than {MOST_QUERIES} queries: answer them in batches")
     keys = sorted({(f, m, k) for p in plans.values() for f, m, ks in p.pins for k in ks}) if pins and not all(p.empty for p in plans.values()) else []
@@ -37,6 +37,13 @@ def fetch(cells: DataFrame, plans: dict[int, QueryPlan], pins: bool = True, expl
     cond = F.lit(False)
     for f, m in whole:
         cond = cond | ((F.col("frag") == f) & (F.col("mask") == m))
+    fused = [x for p in plans.values() if not p.empty for x in p.fused] if explores else []
+    for f, m, order, allowed in fused:
+        own = (F.col("frag") == f) & (F.col("mask") == m)
+        for i, d in enumerate(order):
+            if d in allowed and len(allowed[d]) <= FILTER_KEYS:
+                own = own & F.col("codes")[i].isin(allowed[d])
+        cond = cond | own
     if len(keys) <= FILTER_KEYS:
         by: dict[tuple[int, int], list[int]] = {}
         for f, m, k in keys:
@@ -46,7 +53,7 @@ def fetch(cells: DataFrame, plans: dict[int, QueryPlan], pins: bool = True, expl
         return cells.where(cond)
     named = cells.sparkSession.createDataFrame([k for k in keys if k[:2] not in set(whole)], "frag int, mask int, key long")
     found = cells.join(F.broadcast(named), ["frag", "mask", "key"], "left_semi").select(*cells.columns)
-    return found.union(cells.where(cond)) if whole else found
+    return found.union(cells.where(cond)) if whole or fused else found
 
 
 def _kernel(plans: dict[int, QueryPlan], orders: dict[int, list[str]], want_tids: bool):
@@ -84,7 +91,7 @@ def _kernel(plans: dict[int, QueryPlan], orders: dict[int, list[str]], want_tids
                 at = np.full(BLOCK, -1, dtype=np.int32)
                 for n, i in enumerate(rows):
                     at[unpack(cols["form"][i], cols["payload"][i])] = n
-                codes = np.asarray(all_codes.take(pa.array(rows, pa.int64())).combine_chunks().flatten(), dtype=np.int32).reshape(len(rows), -1) if rows else np.empty((0, 1), np.int32)
+                codes = np.asarray(all_codes.take(pa.array(rows, pa.int64())).combine_chunks().flatten(), dtype=np.int32).reshape(len(rows), -1) if rows else np.empty((0, m.bit_count()), np.int32)
                 got = place_of[f, m] = (at, codes)
             return got
 
@@ -100,6 +107,14 @@ def _kernel(plans: dict[int, QueryPlan], orders: dict[int, list[str]], want_tids
                 base = one if base is None else base & one
                 if not base.any():
                     break
+            for f, m, dims, allowed in plan.fused:
+                at, codes = places(f, m)
+                fits = np.ones(len(codes), bool)
+                for i, d in enumerate(dims):
+                    if d in allowed:
+                        fits &= np.isin(codes[:, i], allowed[d])
+                one = np.packbits(np.r_[fits, False][at], bitorder="little")
+                base = one if base is None else base & one
             if base is None:
                 at, _ = places(*plan.explores[0][:2])
                 base = np.packbits(at >= 0, bitorder="little")
@@ -109,7 +124,7 @@ def _kernel(plans: dict[int, QueryPlan], orders: dict[int, list[str]], want_tids
             if not len(offs):
                 continue
             found = {}
-            for f, m, dims in plan.explores:
+            for f, m, dims in [*plan.explores, *(x[:3] for x in plan.fused)]:
                 at, codes = places(f, m)
                 got = codes[at[offs]]
                 found.update({d: got[:, i] for i, d in enumerate(dims)})

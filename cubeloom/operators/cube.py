@@ -112,11 +112,11 @@ class HighDimCube:
 
     # -------------------------------------------------------------- querying
 
-    def plans(self, queries: dict[int, CubeQuery]) -> dict[int, QueryPlan]:
+    def plans(self, queries: dict[int, CubeQuery], fuse: bool = False) -> dict[int, QueryPlan]:
         if self.dictionary is not None:
             queries = self._pinned_codes(queries)
-            return {q: make_plan(self.layout, None, c) for q, c in queries.items()}
-        return {q: make_plan(self.layout, self.held, c, self.kinds) for q, c in queries.items()}
+            return {q: make_plan(self.layout, None, c, None, fuse) for q, c in queries.items()}
+        return {q: make_plan(self.layout, self.held, c, self.kinds, fuse) for q, c in queries.items()}
 
     def _pinned_codes(self, queries: dict[int, CubeQuery]) -> dict[int, CubeQuery]:
         """The queries with codes (less one) for values, which are looked up in the dictionary; MOST_CELLS for a pin at most."""
@@ -146,7 +146,7 @@ class HighDimCube:
         return {q: replace(c, pins={d: found[d, json.dumps([repr(v)])] for d, v in c.pins.items()}) for q, c in queries.items()}
 
     def _local(self, queries: dict[int, CubeQuery], want_tids: bool, explore: str) -> DataFrame:
-        plans, orders = self.plans(queries), {q: list(c.explore) for q, c in queries.items()}
+        plans, orders = self.plans(queries, explore == "fused"), {q: list(c.explore) for q, c in queries.items()}
         if explore == "forward" and all(p.pins or p.empty for p in plans.values()):
             got = ans.forward_base(self.cells, self.coded, plans, orders, self.layout.dims, self.tombstones)
             return got if want_tids else got.groupBy("qid", "codes").agg(F.count("*").alias("n"))
@@ -156,7 +156,9 @@ class HighDimCube:
     def answer_batch(self, queries: dict[int, CubeQuery], explore: str = "inverted") -> DataFrame:
         """qid, mask, codes (in each query's order; ALL where not grouped) and the measures, for all queries in one job.
 
-        Every row has the measures of all queries, in the order in which they are first asked for.
+        explore says how explored codes are found: "inverted" reads the cuboids' lists, "pruned" only where pinned
+        tuples are left, "forward" the coded rows; "fused" reads, of fragments that hold both, the cells that are
+        pinned and explored at once.  Every row has the measures of all queries, in the order in which they are first asked for.
         """
         wanted = [Measure.parse(m) for m in dict.fromkeys(m for q in queries.values() for m in q.measures)]
         apex = {q: c for q, c in queries.items() if c.kind == "apex"}

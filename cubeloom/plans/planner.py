@@ -16,6 +16,8 @@ class QueryPlan:
     pins: list[tuple[int, int, list[int]]] = field(default_factory=list)
     #: (frag, mask, dimensions in the order of the codes)
     explores: list[tuple[int, int, list[str]]] = field(default_factory=list)
+    #: (frag, mask, dimensions in the order of the codes, allowed codes of the pinned ones): pinned and explored at once.
+    fused: list[tuple[int, int, list[str], dict[str, list[int]]]] = field(default_factory=list)
     #: A pinned value that no tuple has.
     empty: bool = False
 
@@ -104,14 +106,28 @@ def cover(layout: Layout, dims, sizes: dict | None = None) -> list[tuple[int, li
     return out
 
 
-def make_plan(layout: Layout, held: dict[str, list[str]] | None, query: CubeQuery, kinds: dict[str, str] | None = None) -> QueryPlan:
-    """Per fragment one cell over all its pinned dimensions, and one cuboid over all its explored ones."""
+def make_plan(layout: Layout, held: dict[str, list[str]] | None, query: CubeQuery, kinds: dict[str, str] | None = None, fuse: bool = False) -> QueryPlan:
+    """Per fragment one cell over all its pinned dimensions, and one cuboid over all its explored ones.
+
+    With fuse, a fragment that has both gives the cells of their joint cuboid
+    that have the pinned codes; these hold fewer tids than the two apart.
+    """
     plan = QueryPlan()
     codes = {d: codes_of(layout, held, d, v, (kinds or {}).get(d)) for d, v in query.pins.items()}
     if any(not c for c in codes.values()):
         plan.empty = True
         return plan
-    for frag, dims in cover(layout, query.pins):
+    left = list(query.pins)
+    for frag, dims in cover(layout, query.explore):
+        own = [d for d in left if d in layout.plan.groups[frag]] if fuse else []
+        mask = layout.plan.mask(frag, [*dims, *own])
+        order = layout.plan.dims_of(frag, mask)
+        if own:
+            plan.fused.append((frag, mask, order, {d: codes[d] for d in own}))
+            left = [d for d in left if d not in own]
+        else:
+            plan.explores.append((frag, mask, order))
+    for frag, dims in cover(layout, left):
         mask = layout.plan.mask(frag, dims)
         order = layout.plan.dims_of(frag, mask)
         many = 1
@@ -121,7 +137,4 @@ def make_plan(layout: Layout, held: dict[str, list[str]] | None, query: CubeQuer
             plan.pins.append((frag, mask, [layout.key(frag, mask, c) for c in product(*(codes[d] for d in order))]))
         else:  # one list for each dimension, united over its own values
             plan.pins += [(frag, layout.plan.mask(frag, [d]), codes[d]) for d in order]
-    for frag, dims in cover(layout, query.explore):
-        mask = layout.plan.mask(frag, dims)
-        plan.explores.append((frag, mask, layout.plan.dims_of(frag, mask)))
     return plan

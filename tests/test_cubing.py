@@ -10,6 +10,10 @@ from pyspark.sql import functions as F
 from cubeloom.functions import codecs
 from cubeloom.functions.lists import BLOCK
 from cubeloom.operators import baselines, cubing
+from cubeloom.operators.answer import fetch
+from cubeloom.operators.cube import HighDimCube
+from cubeloom.plans.fragments import FragmentPlan
+from cubeloom.plans.query import CubeQuery, Range
 
 SIZES = (4, 3, 6)
 
@@ -115,3 +119,24 @@ def test_golomb_sizes_are_those_of_the_bits(spark):
         rows += [(i, g, more["m"], len(bits)) for g in gaps]
     got = spark.createDataFrame(rows, "i int, g long, m long, bits int").groupBy("i", "bits").agg(F.sum(codecs.golomb_bits(F.col("g"), F.col("m"))).alias("sum"))
     assert all(r["bits"] == r["sum"] for r in got.collect())
+
+
+@pytest.mark.parametrize("plan", [(("a", "b", "c"),), (("a", "b"), ("c",)), (("a", "b"), ("b", "c"))])
+def test_fused_plans_answer_as_others(spark, plan):
+    cube = HighDimCube.build(wide(spark), ("a", "b", "c"), plan=FragmentPlan(plan))
+    queries = {
+        1: CubeQuery({"a": 1}, ("b",)),
+        2: CubeQuery({"b": [1, 2, None]}, ("a", "c")),
+        3: CubeQuery({"a": 1, "c": Range(2, 5)}, ("b",)),
+        4: CubeQuery({"a": None, "b": 1}, ("c",)),
+        5: CubeQuery({"a": 99}, ("b",)),
+        6: CubeQuery({}, ("a", "b")),
+        7: CubeQuery({"b": 1}),
+    }
+    for store in (cube, cube.delete(cube.coded.where("tid % 3 = 0").select("tid"))):
+        one, two = (key(store.answer_batch(queries, way), "qid", "mask", "codes", "n") for way in ("inverted", "fused"))
+        assert one == two and one
+    apart, joint = (cube.plans(queries, fuse) for fuse in (False, True))
+    assert not any(p.fused for p in apart.values()) and any(p.fused for p in joint.values())
+    tids = lambda plans, q: fetch(cube.cells, {q: plans[q]}).agg(F.sum("n")).first()[0]
+    assert tids(joint, 1) < tids(apart, 1)
