@@ -155,7 +155,7 @@ def local_base(cells: DataFrame, plans: dict[int, QueryPlan], orders: dict[int,
 
 def pruned_base(cells: DataFrame, plans: dict[int, QueryPlan], orders: dict[int, list[str]], want_tids: bool, tombstones: DataFrame | None = None) -> DataFrame:
     """The same, but explored cells are read only in blocks in which pinned tids survive."""
-    pinned = {q: QueryPlan(p.pins, [], p.empty) for q, p in plans.items() if p.pins}
+    pinned = {q: QueryPlan(p.pins, empty=p.empty) for q, p in plans.items() if p.pins}
     free = [q for q, p in plans.items() if not p.pins and not p.empty]
     if free or not pinned:
         return local_base(cells, plans, orders, want_tids, tombstones)
@@ -166,7 +166,7 @@ def pruned_base(cells: DataFrame, plans: dict[int, QueryPlan], orders: dict[int,
 
 def forward_base(cells: DataFrame, forward: DataFrame, plans: dict[int, QueryPlan], orders: dict[int, list[str]], dims: tuple[str, ...], tombstones: DataFrame | None = None) -> DataFrame:
     """Pinned tids look up their explored codes in the coded base table instead."""
-    pinned = {q: QueryPlan(p.pins, [], p.empty) for q, p in plans.items()}
+    pinned = {q: QueryPlan(p.pins, empty=p.empty) for q, p in plans.items()}
     base = local_base(cells, pinned, {q: [] for q in pinned}, True, tombstones).select("qid", "tid")
     spots = F.create_map(*[x for q, o in orders.items() for x in (F.lit(q), F.array(*[F.lit(dims.index(d)) for d in o]).cast("array<int>"))])
     picked = F.transform(F.element_at(spots, F.col("qid")), lambda i: F.element_at(F.col("codes"), i + 1))

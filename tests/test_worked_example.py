@@ -94,7 +94,7 @@ def test_overlapping_and_single_fragments(spark, toy):
     want = rows(toy.answer(q))
     for groups in ((("A", "B", "C", "D", "E"),), (("A", "D"), ("B", "C", "E"), ("A", "E")), tuple((d,) for d in "ABCDE")):
         cube = HighDimCube.build(fx.toy(spark), fx.TOY_DIMS, plan=FragmentPlan(groups))
-        for way in ("inverted", "pruned", "forward"):
+        for way in ("inverted", "pruned", "forward", "fused"):
             assert rows(cube.answer(q, way)) == want
 
 
