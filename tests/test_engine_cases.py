@@ -130,3 +130,11 @@ def test_one_fragment_rebuilt_alone(spark):
     alone = build_cells(cube.coded, cube.layout, only={1})
     cell = ("mask", "key", "block", "n", "payload")
     assert rows(alone.select(*cell)) == rows(cube.cells.where("frag = 1").select(*cell)) and alone.select("frag").distinct().collect() == [(1,)]
+
+
+def test_tuples_and_growing_tables_are_never_broadcast(spark, sf):
+    """Neither the tids that a query leaves nor tables that grow with the data, however small they look compressed."""
+    out = HighDimCube.build(fx.orders_wide(spark, sf), fx.ORDERS_DIMS, ["cents"]).answer(CubeQuery({}, (), ("count", "sum(cents)")))
+    assert out.first()[0] == fx.read(spark, sf, "orders").count()
+    plan = out._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin [tid" not in plan and "BroadcastHashJoin [o_custkey" not in plan and "SortMergeJoin [tid" in plan
