@@ -138,3 +138,21 @@ def test_tuples_and_growing_tables_are_never_broadcast(spark, sf):
     assert out.first()[0] == fx.read(spark, sf, "orders").count()
     plan = out._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastHashJoin [tid" not in plan and "BroadcastHashJoin [o_custkey" not in plan and "SortMergeJoin [tid" in plan
+
+
+@pytest.mark.parametrize(("dim", "value", "sql"), [PINS[i] for i in (1, 4, 9)])
+def test_pins_that_mean_more_values_than_the_driver_lists(spark, monkeypatch, dim, value, sql):
+    from cubeloom.operators import cube as cube_module
+
+    monkeypatch.setattr(coding, "HELD_VALUES", 5)
+    monkeypatch.setattr(cube_module, "MOST_CELLS", 1)
+    df = wide(spark)
+    cube = HighDimCube.build(df, DIMS, ["m"], width=2)
+    want = rows(df.where(sql).groupBy("flag").agg(F.count("*"), F.sum("m")))
+    q = CubeQuery({dim: value}, ("flag",), ("count", "sum(m)"))
+    assert rows(cube.answer(q).where("mask = 1").drop("mask")) == want
+    assert rows(cube.answer(CubeQuery({dim: value}))) == rows(df.where(sql).agg(F.count("*").alias("n")).where("n > 0"))
+    if dim == "price":
+        for way in ("pruned", "forward", "fused"):
+            assert rows(cube.answer(q, way).where("mask = 1").drop("mask")) == want
+        assert sorted(r[0] for r in cube.merge_base(q).collect()) == sorted(r[0] for r in df.where(sql).select("tid").collect())
