@@ -1,6 +1,10 @@
+from collections import Counter
+from itertools import combinations
+
 import pytest
 from pyspark.sql import functions as F
 
+from cubeloom import catalog
 from cubeloom import workloads as wl
 from cubeloom.operators import baselines, build, costs, cubing
 from cubeloom.operators.cube import HighDimCube
@@ -135,3 +139,14 @@ def test_plan_shapes(spark, sf, tmp_path):
     assert facts["exchanges"] == 3 and facts["python_nodes"] == 1 and facts["cartesian_products"] == 0 and facts["pruned_scans"] == 1
     facts = costs.plan_facts(stored.answer(wl.ORDERS_QUERIES["point_single_fragment"]))
     assert facts["python_nodes"] == 0 and facts["exchanges"] == 1
+
+
+def test_cooccurrence_reads_the_events(spark, sf):
+    """Pairs of event types of a user's day, counted plainly."""
+    out = catalog.QUERIES["cooccur_pairs"](spark, sf)
+    days = {}
+    for r in fx.read(spark, sf, "events").select("user_id", F.to_date("ts").alias("day"), "event_type").collect():
+        days.setdefault((r[0], r[1]), set()).add(r[2])
+    want = Counter(p for types in days.values() for p in combinations(sorted(types), 2))
+    assert {(r["d1"], r["d2"]): r["n"] for r in out.collect()} == dict(want)
+    assert any("events.parquet" in f for f in out.inputFiles())
