@@ -1,5 +1,6 @@
 from pyspark.sql import functions as F
 
+from cubeloom import catalog
 from cubeloom.operators.cube import HighDimCube
 from cubeloom.operators.relational import QUERIES
 from cubeloom.plans.query import CubeQuery
@@ -74,6 +75,11 @@ def test_generator_source(spark):
     assert df.count() == 25_000 and df.rdd.getNumPartitions() == 3
     assert df.agg(F.max("s0")).first()[0] <= 9
     assert generator.read(spark, tuples=25_000, dims=3, cardinality=10, skew=1, first=10, last=12).select("tid").collect() == [(10,), (11,), (12,)]
+    # A table's tuples get the codes that the source makes.
+    for skew in (0, 1):
+        made = generator.read(spark, tuples=1500, dims=3, cardinality=10, skew=skew)
+        assert rows(generator.over(spark.range(1, 1501).toDF("tid"), 3, 10, skew)) == rows(made)
+    assert any("orders.parquet" in f for f in catalog.QUERIES["generator_source"](spark, "/root/testdata/sf0.001").inputFiles())
 
 
 def test_formats(spark, sf, tmp_path):
