@@ -150,3 +150,12 @@ def test_cooccurrence_reads_the_events(spark, sf):
     want = Counter(p for types in days.values() for p in combinations(sorted(types), 2))
     assert {(r["d1"], r["d2"]): r["n"] for r in out.collect()} == dict(want)
     assert any("events.parquet" in f for f in out.inputFiles())
+
+
+def test_cuboids_of_a_fragment_of_orders(spark, sf):
+    out = catalog.QUERIES["udtf_cuboids"](spark, sf)
+    o = fx.read(spark, sf, "orders").select("o_orderstatus", "o_orderpriority", F.year("o_orderdate"))
+    tuples = list(map(tuple, o.collect()))
+    want = {m: (m.bit_count(), len({tuple(v for i, v in enumerate(t) if m >> i & 1) for t in tuples}), len(tuples)) for m in range(1, 8)}
+    assert {r["mask"]: (r["width"], r["cells"], r["n"]) for r in out.collect()} == want
+    assert any("orders.parquet" in f for f in out.inputFiles())
