@@ -41,6 +41,10 @@ LOWEST, SLACK = 0.01, 0.5
 LEAST_TEXTS, LEAST_OF_LANGUAGE = 20, 50
 #: Texts of fewer n-grams (repeats count little) are too short to tell.
 LEAST_GRAMS = 8
+#: n-grams whose weights a worker gathers before it adds up their vectors.
+SUMMED_GRAMS = 200_000
+#: Steps of 1 in which cosines are counted.
+COSINE_STEPS = 4096
 #: Languages that may be learnt; more are an error, not languages.
 MOST_LANGUAGES = 10_000
 
@@ -175,12 +179,18 @@ class Profiles(GramSpace):
         return dots / math.sqrt(square), float(counts.sum()) ** 2 / square
 
 
-def _sample(docs: DataFrame, per_language: int) -> DataFrame | None:
-    """lang and text of about per_language rows of each language; None if no row has both."""
+def _known(docs: DataFrame) -> tuple[DataFrame, dict[str, int]]:
+    """The rows that have a language and a text, and how many each language has."""
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull())
     counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).limit(MOST_LANGUAGES + 1).collect()}
     if len(counts) > MOST_LANGUAGES:
         raise ValueError(f"more than {MOST_LANGUAGES} languages")
+    return known, counts
+
+
+def _sample(docs: DataFrame, per_language: int) -> DataFrame | None:
+    """lang and text of about per_language rows of each language; None if no row has both."""
+    known, counts = _known(docs)
     if not counts:
         return None
     share = F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(1.0, per_language / n))])
@@ -225,37 +235,49 @@ def _bits(length: float) -> int:
     return int(length).bit_length()
 
 
-def learn_profiles(docs: DataFrame, per_language: int = TRAIN_PER_LANGUAGE, dimensions: int = WIDE, gram: int = GRAM) -> tuple[dict[str, np.ndarray], dict[tuple[str, int], float]]:
+def learn_profiles(docs: DataFrame, dimensions: int = WIDE, gram: int = GRAM) -> tuple[dict[str, np.ndarray], dict[tuple[str, int], float]]:
     """Prototypes of the languages in docs (doc_id, text, lang), and the least cosine by language and bits of a text's length.
 
-    The least cosines come from the texts that were learnt, each held against
-    its language's prototype without the text itself.
+    Every text with a language is learnt.  The least cosines come from the same
+    texts, each held against its language's prototype without the text itself.
     """
-    sample = _sample(docs, per_language)
-    if sample is None:
+    known, languages = _known(docs)
+    if not languages:
         return {}, {}
+    known = known.select("lang", "text")
 
     def sums(batches):
         space = GramSpace(dimensions, gram)
         weights: dict[int, dict[str, float]] = {}
+        total: dict[str, np.ndarray] = {}
+
+        def add_up():
+            for key, by in weights.items():
+                v = space.gram_vector(key)
+                for lang, w in by.items():
+                    if lang not in total:
+                        total[lang] = np.zeros(dimensions)
+                    total[lang] += w * v
+            weights.clear()
+
         for batch in batches:
+            seen: dict[str, list] = {}
             for lang, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 keys, counts = space.grams(text)
                 shares = counts / math.sqrt(max(1.0, float(np.square(counts, dtype=np.float64).sum())) * dimensions)
-                for key, w in zip(keys.tolist(), shares.tolist(), strict=True):
+                seen.setdefault(lang, []).append((keys, shares))
+            for lang, pairs in seen.items():
+                keys, at = np.unique(np.concatenate([k for k, _ in pairs]), return_inverse=True)
+                for key, w in zip(keys.tolist(), np.bincount(at, np.concatenate([s for _, s in pairs]), len(keys)).tolist(), strict=True):
                     by = weights.setdefault(key, {})
                     by[lang] = by.get(lang, 0.0) + w
-        total: dict[str, np.ndarray] = {}
-        for key, by in weights.items():
-            v = space.gram_vector(key)
-            for lang, w in by.items():
-                if lang not in total:
-                    total[lang] = np.zeros(dimensions)
-                total[lang] += w * v
+            if len(weights) > SUMMED_GRAMS:
+                add_up()
+        add_up()
         for lang, v in total.items():
             yield pa.RecordBatch.from_pydict({"lang": pa.array([lang] * dimensions), "i": pa.array(range(dimensions), pa.int32()), "v": pa.array(v)})
 
-    prototypes = _added(sample.mapInArrow(sums, "lang string, i int, v double"), dimensions)
+    prototypes = _added(known.mapInArrow(sums, "lang string, i int, v double"), dimensions)
     if not prototypes:
         return {}, {}
     lengths = {k: float(np.linalg.norm(v)) for k, v in prototypes.items()}
@@ -272,7 +294,9 @@ def learn_profiles(docs: DataFrame, per_language: int = TRAIN_PER_LANGUAGE, dime
             langs, bits, own = zip(*out, strict=True) if out else ((), (), ())
             yield pa.RecordBatch.from_pydict({"lang": pa.array(langs, pa.string()), "bits": pa.array(bits, pa.int32()), "own": pa.array(own, pa.float64())})
 
-    seen = sample.mapInArrow(likeness, "lang string, bits int, own double").rollup("bits", "lang")
+    # Rounded, so that what a group's percentile holds doesn't grow with the texts.
+    own = F.round(F.col("own") * COSINE_STEPS) / COSINE_STEPS
+    seen = known.mapInArrow(likeness, "lang string, bits int, own double").withColumn("own", own).rollup("bits", "lang")
     lowest = {(r["lang"], r["bits"]): (r["n"], r["low"]) for r in seen.agg(F.count("*").alias("n"), F.percentile("own", F.lit(LOWEST)).alias("low")).where("bits is not null").collect()}
     return prototypes, least_cosines(list(prototypes), lowest)
 

@@ -281,3 +281,19 @@ def test_chat_format_and_machine(spark):
     got = {r["conv_id"]: r["formatted_chars"] for r in chat.digest_conversations(turns(spark, CHAT)).collect()}
     assert all(got[c] == len(r["text"]) for c, r in made.items())
     assert chat.digest_conversations(turns(spark, [])).collect() == []
+
+
+def test_profiles_come_from_every_text(spark, monkeypatch):
+    """One text among thousands counts, however many its language has; gathering weights in parts changes nothing."""
+    import numpy as np
+
+    ids = spark.range(0, 4000, 1, 2)
+    docs = ids.select(F.col("id").alias("doc_id"), F.when(F.col("id") == 7, "zyxwv zyxwv qqjqq").otherwise("the small dog ran home").alias("text"), F.lit("en").alias("lang"))
+    learnt, _ = langid.learn_profiles(docs, dimensions=1024)
+    for only in range(7, 4000, 1331):
+        other, _ = langid.learn_profiles(docs.where(F.col("doc_id") != only), dimensions=1024)
+        space = langid.GramSpace(1024)
+        text = "zyxwv zyxwv qqjqq" if only == 7 else "the small dog ran home"
+        assert np.allclose(learnt["en"] - other["en"], space.bundle(text) / np.sqrt(np.square(space.grams(text)[1]).sum() * 1024), atol=1e-4), only
+    monkeypatch.setattr(langid, "SUMMED_GRAMS", 3)
+    assert np.allclose(langid.learn_profiles(docs, dimensions=1024)[0]["en"], learnt["en"], atol=1e-4)
