@@ -156,3 +156,37 @@ def test_pins_that_mean_more_values_than_the_driver_lists(spark, monkeypatch, di
         for way in ("pruned", "forward", "fused"):
             assert rows(cube.answer(q, way).where("mask = 1").drop("mask")) == want
         assert sorted(r[0] for r in cube.merge_base(q).collect()) == sorted(r[0] for r in df.where(sql).select("tid").collect())
+
+
+def test_a_query_builds_the_fragments_that_it_names(spark, sf):
+    """Each whole, from one join of the tables; lines meet their file's first tid without being dealt by file."""
+    import __spark_entry__
+    from cubeloom import workloads as wl
+
+    made = dict(wl._cubes)
+    q = wl.SALES_QUERIES["point_sales_1"]
+    got = __spark_entry__.queries()["point_sales_1"](spark, sf)
+    own = [c for k, c in wl._cubes.items() if k not in made or made[k] is not c]
+    assert [c.layout.plan.groups for c in own] == [(fx.SALES_DIMS[:3],)]
+    assert sorted(r[0] for r in own[0].cells.select("mask").distinct().collect()) == list(range(1, 8))
+    table = fx.sales_wide(spark, sf)
+    assert rows(got) == rows(table.where("returnflag = 'R' and linestatus = 'F'").agg(F.count("*"), F.sum("qty"), F.sum("cents"), F.avg("cents")))
+    for store in (own[0].coded, own[0].measures):
+        assert "InMemoryTableScan" in store._jdf.queryExecution().executedPlan().toString()
+    whole = HighDimCube.build(table, fx.SALES_DIMS[:6], ["qty", "cents"], width=3)
+    assert rows(whole.answer(q)) == rows(got)
+    small = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    try:  # as for a table whose size says that nothing of it is small
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+        assert "SortMergeJoin [_file" not in fx.sales_wide(spark, sf)._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", small)
+
+
+def test_fragments_that_hold_dimensions():
+    from cubeloom.plans.fragments import FragmentPlan
+
+    plan = FragmentPlan((("a", "b"), ("c",), ("b", "d")))
+    assert plan.holding(["b"]).groups == (("a", "b"), ("b", "d")) and plan.holding([]).groups == (("a", "b"),)
+    with pytest.raises(KeyError):
+        plan.holding(["e"])
